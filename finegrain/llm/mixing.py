@@ -124,6 +124,7 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST) -
     goal = targets(by_size.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("source_size")), weights, most)
 
     def plan(group: pd.DataFrame) -> pd.DataFrame:
+        group = group.sort_values("size")
         s, n = group["size"].to_numpy(), group["n"].to_numpy()
         rate = dual_rates(np.array([group["source_size"].iloc[0]]), np.array([group["target"].iloc[0]]))[0]
         return group.assign(rate=rate, copies=diffuse(s, n, rate, most))
