@@ -48,8 +48,9 @@ def keys_of(text: Column) -> Column:
 
 
 def occurrences(docs: DataFrame) -> DataFrame:
-    """(line, site, doc): one row for each distinct line of a document."""
-    return docs.select(F.coalesce(F.col("source"), F.lit("\u0000")).alias("site"), F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)).alias("doc"), F.explode(keys_of(F.col("text"))).alias("line"))
+    """(line, site, doc, doc_id, text_key): one row for each distinct line of a document."""
+    doc = F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST))
+    return docs.select(F.coalesce(F.col("source"), F.lit("\u0000")).alias("site"), doc.alias("doc"), "doc_id", F.xxhash64("text").alias("text_key"), F.explode(keys_of(F.col("text"))).alias("line"))
 
 
 def sketches(occ: DataFrame) -> DataFrame:
@@ -71,9 +72,8 @@ def estimates(sk: DataFrame) -> DataFrame:
     return e.select("line", F.when((F.col("used") < m) & (raw <= 2.5 * m), linear).otherwise(raw).alias("sites"), "first")
 
 
-def boilerplate(docs: DataFrame, sites: int = SITES) -> DataFrame:
+def boilerplate(occ: DataFrame, sites: int = SITES) -> DataFrame:
     """(line, first): lines on at least ``sites`` distinct sites."""
-    occ = occurrences(docs)
     est = stash(estimates(sketches(occ)).where(F.col("sites") >= sites / NEAR), "spread-estimates")
     near = est.where(F.col("sites") <= sites * NEAR).select("line", "first")
     pairs = occ.select("line", "site").join(small_side(near, near.count(), MAX_LINES), "line").groupBy("line", "site").agg(F.min("first").alias("first"))
@@ -83,9 +83,9 @@ def boilerplate(docs: DataFrame, sites: int = SITES) -> DataFrame:
 
 def removals(docs: DataFrame, sites: int = SITES) -> DataFrame:
     """(k_id, k_text, gone): for each document that loses lines, their hashes."""
-    bad = stash(boilerplate(docs, sites), "spread-lines")
-    held = docs.select("doc_id", F.xxhash64("text").alias("text_key"), F.explode(keys_of(F.col("text"))).alias("line"))
-    hit = held.join(small_side(bad, bad.count(), MAX_LINES), "line").where(F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST)) != F.col("first"))
+    occ = stash(occurrences(docs), "spread-occurrences")
+    bad = stash(boilerplate(occ, sites), "spread-lines")
+    hit = occ.join(small_side(bad, bad.count(), MAX_LINES), "line").where(F.col("doc") != F.col("first"))
     return hit.groupBy(F.col("doc_id").alias("k_id"), F.col("text_key").alias("k_text")).agg(F.collect_set("line").alias("gone"))
 
 
