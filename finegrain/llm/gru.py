@@ -12,7 +12,7 @@ HIDDEN, WIDTH = 24, 48
 SYMBOLS = WIDTH * WIDTH
 STREAMS, STEPS, RATE = 32, 32, 0.01
 #: Sequences scored in step with each other, and steps of a scoring window.
-TOGETHER, SCORE_STEPS = 256, 64
+TOGETHER, SCORE_STEPS = 512, 32
 
 _SHAPES = {
     "embed": (SYMBOLS, HIDDEN), "w": (HIDDEN, 3 * HIDDEN), "b": (3 * HIDDEN,), "u": (HIDDEN, 3 * HIDDEN), "c": (3 * HIDDEN,),

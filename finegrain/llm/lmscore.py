@@ -26,6 +26,7 @@ from collections.abc import Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -92,22 +93,27 @@ class Lexicon:
 
 
 class Codes(dict):
-    """word -> row of the lexicon, or -1; a dictionary that fills itself up to a bound."""
+    """word -> row of the lexicon; a rarer word gives -1 and leaves its hash in ``rare``."""
 
     def __init__(self, lexicon: Lexicon):
         super().__init__()
-        self.row = lexicon.row
+        self.row, self.rare = lexicon.row, []
 
     def __missing__(self, word: bytes) -> int:
-        out = self.row.get(key_of(word), -1)
-        if len(self) < 300_000:
+        h = key_of(word)
+        out = self.row.get(h, -1)
+        if out < 0:
+            self.rare.append(h)
+        else:
             self[word] = out
         return out
 
 
-def _encode(text: bytes | None, codes: Codes) -> tuple[np.ndarray, list[bytes]]:
+def _encode(text: bytes | None, codes: Codes) -> tuple[np.ndarray, list[int]]:
+    """Rows of all words, and the hashes of the rare ones in order."""
     ws = token_bytes(text)
-    return np.fromiter(map(codes.__getitem__, ws), dtype=np.int64, count=len(ws)), ws
+    codes.rare = []
+    return np.fromiter(map(codes.__getitem__, ws), dtype=np.int64, count=len(ws)), codes.rare
 
 
 def train_network(docs: DataFrame, lexicon: Lexicon) -> bytes:
@@ -147,16 +153,15 @@ def _scored(b: pa.RecordBatch, rows: range, lex: Lexicon, codes: Codes, p: dict)
     text = b.column("text").cast(pa.binary())
     found, symbols = [], []
     for i in rows:
-        code, ws = _encode(text[i].as_py(), codes)
-        rare = np.flatnonzero(code < 0)
+        code, rare = _encode(text[i].as_py(), codes)
         common = code[code >= 0]
         sym = lex.symbol[code]
         symbols.append(sym)
         logs = lex.log_count[common]
         other = lex.symbol[common] == lex.other
         found.append([
-            len(ws) + 1, len(common) + int(lex.end_count > 0), float(logs.sum()) + math.log10(lex.end_count + 0.5) - (len(ws) + 1) * lex.base_floor() + len(rare) * _HALF,
-            float(logs[other].sum()) - int((sym == lex.other).sum()) * lex.rest_floor() + len(rare) * _HALF, [key_of(ws[j]) for j in rare.tolist()],
+            len(code) + 1, len(common) + int(lex.end_count > 0), float(logs.sum()) + math.log10(lex.end_count + 0.5) - (len(code) + 1) * lex.base_floor() + len(rare) * _HALF,
+            float(logs[other].sum()) - int((sym == lex.other).sum()) * lex.rest_floor() + len(rare) * _HALF, rare,
         ])
     lp = gru.score(symbols, p, lex.end) / math.log(10)
     for x, s in zip(found, lp.tolist(), strict=True):
@@ -179,7 +184,7 @@ def score(docs: DataFrame) -> DataFrame:
         lex, data = shared.value
         p, codes = gru.unpack(data), Codes(lex)
         for b in batches:
-            size = np.cumsum([len(c.as_py() or b"") for c in b.column("text").cast(pa.binary())])
+            size = np.cumsum(pc.fill_null(pc.binary_length(b.column("text")), 0).to_numpy(zero_copy_only=False).astype(np.int64))
             lo = 0
             while lo < b.num_rows:
                 base = size[lo - 1] if lo else 0
