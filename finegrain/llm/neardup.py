@@ -64,12 +64,12 @@ def shingle_hashes(text: str | None) -> np.ndarray:
 def _batch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for b in batches:
         yield pa.RecordBatch.from_arrays(
-            [b.column("doc_id"), pa.array([fingerprint(t.as_py()) for t in b.column("text")], type=pa.uint64()).view(pa.int64())], names=["doc_id", "fp"])
+            [b.column("doc_id"), b.column("text_key"), pa.array([fingerprint(t.as_py()) for t in b.column("text")], type=pa.uint64()).view(pa.int64())], names=["doc_id", "text_key", "fp"])
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
-    """(doc_id, fp): the 64 bits as a signed long."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_batch, "doc_id long, fp long")
+    """(doc_id, text_key, fp): the 64 bits as a signed long, and a hash of the text to find the row again."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_key"), "text").mapInArrow(_batch, "doc_id long, text_key long, fp long")
 
 
 def gray_rank(v: np.ndarray) -> np.ndarray:
@@ -205,21 +205,25 @@ def components(edges: DataFrame) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, fp, component_id: one row per document row."""
+    """doc_id, text_key, fp, root, component_id: one row per document row."""
     d = stash(fingerprints(docs.select("doc_id", "text")), "simhash")
     codes = stash(d.groupBy("fp").agg(F.min("doc_id").alias("first")), "simhash-codes")
     roots = components(stash(links(codes.select("fp")), "simhash-links"))
     named = codes.join(roots, codes["fp"] == roots["node"], "left").select("fp", "first", F.coalesce("root", "fp").alias("root"))
     named = stash(named, "simhash-roots")
     least = named.groupBy("root").agg(F.min("first").alias("component_id"))
-    return d.join(named.select("fp", "root").join(least, "root").select("fp", "component_id"), "fp").select("doc_id", "fp", "component_id")
+    return d.join(named.select("fp", "root").join(least, "root"), "fp").select("doc_id", "text_key", "fp", "root", "component_id")
 
 
 def keep_one(docs: DataFrame) -> DataFrame:
-    """One document of each component: the one with the smallest id, its columns untouched."""
-    d = near_duplicates(docs).select("doc_id").where("doc_id = component_id OR doc_id IS NULL AND component_id IS NULL").distinct()
-    d = d.select(F.col("doc_id").alias("__kept"))
-    return docs.join(d, F.col("doc_id").eqNullSafe(F.col("__kept")), "left_semi").dropDuplicates(["doc_id"])
+    """One document of each component, its columns untouched: the smallest id (null last), then the smallest text hash.
+
+    The join and the removal of repeated rows share one partitioning, so texts move once.
+    """
+    rank = F.struct(F.coalesce("doc_id", F.lit(9223372036854775807)).alias("__id"), F.col("text_key").alias("__key"))
+    best = near_duplicates(docs).groupBy("root").agg(F.min(rank).alias("b")).select("b.*")
+    keyed = docs.withColumns({"__id": F.coalesce(F.col("doc_id").cast("long"), F.lit(9223372036854775807)), "__key": F.xxhash64("text")})
+    return keyed.join(best, ["__id", "__key"], "left_semi").dropDuplicates(["__id", "__key"]).drop("__id", "__key")
 
 
 def op9_gray_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

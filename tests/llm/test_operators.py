@@ -393,6 +393,15 @@ def test_gray_index_equals_brute_force():
     assert all((int(a) ^ int(b)).bit_count() == 1 for a, b in itertools.pairwise(order))
 
 
+def test_keep_one_of_each_component(spark, edge):
+    far = "quite another text that shares no words with any of the rest here"
+    d = edge.union(spark.createDataFrame([(None, far, "en", "z", 1, 1, "r"), (None, far, "en", "z", 1, 1, "r")], edge.schema))
+    roots = {r["root"] for r in neardup.near_duplicates(d).collect()}
+    kept = neardup.keep_one(d)
+    assert kept.columns == d.columns and kept.count() == len(roots)
+    assert [r["text"] for r in kept.collect()].count(far) == 1
+
+
 def test_near_duplicates_empty(nothing):
     assert neardup.near_duplicates(nothing).count() == 0
     assert neardup.keep_one(nothing).count() == 0
