@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from finegrain.queries import registry
+from finegrain.queries import registry, relational, streams  # noqa: F401  (they register themselves)
 
 
 def queries() -> dict:
