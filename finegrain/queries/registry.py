@@ -76,9 +76,9 @@ for _which, _sql in {
 register("tile_series", f"SELECT s.entity, CAST(t.tick AS INTEGER) AS tick, s.value FROM range(2000) t(tick) JOIN ({Q.S3}) s ON s.tick = t.tick % 720")(lambda s, d: T.tile_series(T.standin(s, d, "S3"), 720, 2000))
 
 
-@register("best_interval", f"SELECT 'hours' AS entity, start_tick, CAST(start_tick + 100 AS INTEGER) AS end_tick, known FROM (SELECT CAST(a.tick AS INTEGER) AS start_tick, count(v.tick) AS known FROM range(621) a(tick) LEFT JOIN (SELECT tick FROM ({Q.S3}) WHERE value > 12) v ON v.tick >= a.tick AND v.tick < a.tick + 100 GROUP BY a.tick ORDER BY known DESC, start_tick LIMIT 1)")
+@register("best_interval", f"SELECT 'hours' AS entity, start_tick, CAST(start_tick + 100 AS INTEGER) AS end_tick, known FROM (SELECT CAST(a.tick AS INTEGER) AS start_tick, count(v.tick) AS known FROM range(621) a(tick) LEFT JOIN (SELECT tick FROM ({Q.S3}) WHERE value % 2 = 1) v ON v.tick >= a.tick AND v.tick < a.tick + 100 GROUP BY a.tick ORDER BY known DESC, start_tick LIMIT 1)")
 def best_interval(spark, d):
-    known = T.standin(spark, d, "S3").where("value > 12").withColumn("entity", F.lit("hours"))
+    known = T.standin(spark, d, "S3").where("value % 2 = 1").withColumn("entity", F.lit("hours"))
     return T.best_interval(known, 100, 720)
 
 
