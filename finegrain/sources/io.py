@@ -19,9 +19,10 @@ def read_reports(spark: SparkSession, path: str, fmt: str = "csv") -> tuple[Data
     """(good reports, bad rows) of a CSV, JSON, ORC or Parquet file of reports."""
     if fmt in ("orc", "parquet"):
         return schemas.conform(spark.read.format(fmt).load(path), schemas.REPORTS), spark.createDataFrame([], "_corrupt string")
-    raw = spark.read.format(fmt).schema(schemas.REPORTS + ", _corrupt string").option("mode", "PERMISSIVE").option("columnNameOfCorruptRecord", "_corrupt").option("header", "true").option("columnPruning", "false").load(path)
-    # Without column pruning every row is parsed whole, so a bad value in any column marks it.
-    marked = raw.withColumn("bad", F.col("_corrupt").isNotNull() | F.col("entity").isNull() | F.col("start_tick").isNull() | F.col("end_tick").isNull())
+    raw = spark.read.format(fmt).schema(schemas.REPORTS + ", _corrupt string").option("mode", "PERMISSIVE").option("columnNameOfCorruptRecord", "_corrupt").option("header", "true").load(path)
+    # Readers parse only the columns that a query needs; the condition names all of them, so a bad value anywhere marks its row.
+    whole = F.to_json(F.struct(*[c for c in raw.columns if c != "_corrupt"])).isNull()
+    marked = raw.withColumn("bad", F.col("_corrupt").isNotNull() | F.col("entity").isNull() | F.col("start_tick").isNull() | F.col("end_tick").isNull() | whole)
     return marked.where(~F.col("bad")).drop("bad", "_corrupt"), marked.where("bad").drop("bad")
 
 
