@@ -34,6 +34,8 @@ from finegrain.llm.common import LOWER_BYTES, stash, table
 SHINGLE, DISTANCE, SEED, BITS = 4, 4, 42, 64
 #: Fingerprints of a bucket that one task searches at once; larger buckets go chunk against chunk.
 CHUNK = 1000
+#: Codes that a bucket should hold on average, so that small inputs do not make thousands of tiny groups.
+BUCKET = 250
 #: Children of an index node, and fingerprints in a leaf group.
 FAN, LEAF = 8, 8
 
@@ -159,10 +161,15 @@ def forest(codes: np.ndarray, queries: np.ndarray | None = None, distance: int =
     return [(i, int(r)) for i, r in enumerate(up.tolist()) if i != r]
 
 
-def _block(fp: Column, k: int) -> Column:
-    """Value of the k-th bit block."""
+def _block(fp: Column, k: int, codes: int) -> Column:
+    """Value of the k-th bit block, less its low bits while buckets would hold under BUCKET codes on average.
+
+    A shorter key only joins buckets: codes that agree on the block still meet.
+    """
     cuts = [BITS * i // (DISTANCE + 1) for i in range(DISTANCE + 2)]
-    return F.shiftrightunsigned(fp, cuts[k]).bitwiseAND(F.lit((1 << (cuts[k + 1] - cuts[k])) - 1))
+    width = cuts[k + 1] - cuts[k]
+    drop = width - min(width, max(0, (max(codes, 1) // BUCKET).bit_length()))
+    return F.shiftrightunsigned(fp, cuts[k] + drop).bitwiseAND(F.lit((1 << (width - drop)) - 1))
 
 
 def _search(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -179,7 +186,8 @@ def _search(pdf: pd.DataFrame) -> pd.DataFrame:
 
 def links(codes: DataFrame, chunk: int = CHUNK) -> DataFrame:
     """(a, b): spanning links between distinct codes (one column, fp)."""
-    keyed = codes.select("fp", F.explode(F.array(*[F.struct(F.lit(k).alias("k"), _block(F.col("fp"), k).alias("v")) for k in range(DISTANCE + 1)])).alias("x")).select("fp", "x.k", "x.v")
+    n = codes.count()
+    keyed = codes.select("fp", F.explode(F.array(*[F.struct(F.lit(k).alias("k"), _block(F.col("fp"), k, n).alias("v")) for k in range(DISTANCE + 1)])).alias("x")).select("fp", "x.k", "x.v")
     hot = keyed.groupBy("k", "v").agg(F.count("*").alias("n")).where(F.col("n") > 1)
     keyed = keyed.join(hot, ["k", "v"]).withColumn("chunks", F.ceil(F.col("n") / chunk).cast("int"))
     own = F.pmod(F.xxhash64("fp"), F.col("chunks")).cast("int")
