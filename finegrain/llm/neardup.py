@@ -204,7 +204,8 @@ def components(edges: DataFrame) -> DataFrame:
     label = stash(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.col("node")).alias("root")), "component-labels")
     while True:
         seen = both.join(label.select(F.col("node").alias("b"), F.col("root").alias("r")), "b").groupBy(F.col("a").alias("n")).agg(F.min("r").alias("r"))
-        step = label.join(seen, F.col("node") == F.col("n")).select("node", F.col("root").alias("old"), F.least("root", "r").alias("root"))
+        # Written before the jump, so that the jump's join on a root that many nodes share is one Spark can split.
+        step = stash(label.join(seen, F.col("node") == F.col("n")).select("node", F.col("root").alias("old"), F.least("root", "r").alias("root")), "component-steps")
         jump = step.select(F.col("node").alias("via"), F.col("root").alias("far"))
         new = stash(step.join(jump, step["root"] == jump["via"], "left").select("node", "old", F.least("root", F.coalesce("far", "root")).alias("root")), "component-labels")
         label, moved = new.select("node", "root"), new.where("old <> root").limit(1).count()
