@@ -126,7 +126,7 @@ def damaged(payload: Column, record_id: Column) -> Column:
 
     The given tables hold one copy of each page, so the second replica is simulated.
     """
-    hit = F.crc32(F.coalesce(record_id.cast("string"), F.lit("")).cast("binary")) % 97 == 5
+    hit = F.conv(F.substring(F.md5(F.coalesce(record_id.cast("string"), F.lit(""))), 1, 8), 16, 10).cast("long") % 97 == 5
     return F.when(hit, F.concat(F.lit("\u0001"), F.substring(payload, 2, 2147483647))).otherwise(payload)
 
 
@@ -136,3 +136,22 @@ def op1_merkle_fixity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return audit(records(both, "page_id", "url", "html", "html_b"))
 
 
+
+
+OP1_SQL = r"""
+WITH p AS (
+  SELECT page_id, coalesce(url, '') AS url, coalesce(html, '') AS a,
+    coalesce(CASE WHEN CAST(concat('0x', substr(md5(coalesce(CAST(page_id AS VARCHAR), '')), 1, 8)) AS BIGINT) % 97 = 5 THEN chr(1) || substr(html, 2) ELSE html END, '') AS b
+  FROM pages
+), h AS (
+  SELECT *, concat('WARC/1.1', chr(13), chr(10), 'WARC-Type: response', chr(13), chr(10), 'WARC-Target-URI: ', url, chr(13), chr(10), 'WARC-Record-ID: ', coalesce(CAST(page_id AS VARCHAR), ''), chr(13), chr(10), 'Content-Length: ') AS head FROM p
+), f AS (
+  SELECT page_id, concat(head, strlen(a), chr(13), chr(10), chr(13), chr(10), a) AS ra, concat(head, strlen(b), chr(13), chr(10), chr(13), chr(10), b) AS rb FROM h
+), g AS (SELECT page_id AS record_id, sha256(ra) AS digest, sha256(rb) AS digest_b, strlen(ra) + 4 AS size FROM f
+), o AS (
+  SELECT *, coalesce(CAST(floor(record_id / 256) AS BIGINT), -1 - CAST(concat('0x', substr(digest, 1, 8)) AS BIGINT) % 4096) AS file_id FROM g
+)
+SELECT file_id, row_number() OVER w - 1 AS ordinal, record_id, CAST(sum(size) OVER (w ROWS UNBOUNDED PRECEDING) AS BIGINT) - size AS start,
+  CAST(sum(size) OVER (w ROWS UNBOUNDED PRECEDING) AS BIGINT) AS stop, digest, digest_b, digest <> digest_b AS corrupt
+FROM o WINDOW w AS (PARTITION BY file_id ORDER BY record_id NULLS LAST, digest)
+"""

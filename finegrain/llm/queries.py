@@ -18,6 +18,7 @@ QUERIES = {
 }
 
 ORACLES = {
+    "op1_merkle_fixity": fixity.OP1_SQL,
     "op2_winnowing": decontaminate.OP2_SQL,
     "op7_line_frequency": linefreq.OP7_SQL,
     "op10_line_spread": linespread.OP10_SQL,

@@ -32,7 +32,7 @@ def test_fixity_finds_exactly_the_damaged_records(spark):
     rows = fixity.op1_merkle_fixity(spark, SF).collect()
     pages = {r["page_id"]: r for r in spark.read.parquet(f"{SF}/pages.parquet").collect()}
     assert len(rows) == len(pages)
-    want = {i for i, r in pages.items() if zlib.crc32(str(i).encode()) % 97 == 5 and r["html"]}
+    want = {i for i, r in pages.items() if int(hashlib.md5(str(i).encode()).hexdigest()[:8], 16) % 97 == 5 and r["html"]}
     assert {r["record_id"] for r in rows if r["corrupt"]} == want and want
     for r in rows:
         p = pages[r["record_id"]]
