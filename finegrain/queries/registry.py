@@ -426,7 +426,7 @@ def exp_cells_flags(spark, d):
 
 
 _FAST = {"max_iter": 400}
-register("exp_rmse_table")(lambda s, d: X.exp_rmse_table(T.standin(s, d, "S5"), 357, **_FAST))
+register("exp_rmse_table")(lambda s, d: X.exp_rmse_table(T.standin(s, d, "S5"), 357))
 register("exp_grid_basic")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp", ["ls_smooth"], L.G15, **_FAST))
 register("exp_grid_nonneg")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nn", ["ls_smooth"], L.G15, **_FAST))
 register("exp_grid_final")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth", "ls_min"], L.G15, **_FAST))
