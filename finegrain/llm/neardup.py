@@ -1,8 +1,8 @@
 """SimHash near-duplicates through a Gray-order hierarchical index (operator 9).
 
-Distinct fingerprints are cut into DISTANCE + 1 bit blocks; two fingerprints within
-DISTANCE agree on a whole block, so all fingerprints with one block value form a bucket
-that can be searched alone.  In a bucket the fingerprints are sorted by Gray rank
+Distinct fingerprints are cut into m > DISTANCE bit blocks; two fingerprints within
+DISTANCE agree on m - DISTANCE whole blocks, so all fingerprints with one value of such
+blocks form a bucket that can be searched alone; m grows with the number of fingerprints.  In a bucket the fingerprints are sorted by Gray rank
 (neighbours in that order differ in few bits) and a hierarchy of groups is built over the
 order: each node holds the mask of the bits on which its whole group agrees that no node
 above it has fixed, and their pattern.  A query carries the differences that it has
@@ -21,6 +21,7 @@ an empty table gives an empty result; extra columns are dropped on entry.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pandas as pd
@@ -36,6 +37,8 @@ SHINGLE, DISTANCE, SEED, BITS = 4, 4, 42, 64
 CHUNK = 1000
 #: Codes that a bucket should hold on average, so that small inputs do not make thousands of tiny groups.
 BUCKET = 250
+#: What a key costs beside its bucket's search (a shuffled row, a share of a group), in code comparisons.
+KEY_COST = 1000
 #: Children of an index node, and fingerprints in a leaf group.
 FAN, LEAF = 8, 8
 
@@ -161,15 +164,37 @@ def forest(codes: np.ndarray, queries: np.ndarray | None = None, distance: int =
     return [(i, int(r)) for i, r in enumerate(up.tolist()) if i != r]
 
 
-def _block(fp: Column, k: int, codes: int) -> Column:
-    """Value of the k-th bit block, less its low bits while buckets would hold under BUCKET codes on average.
+def blocks_for(codes: int, distance: int = DISTANCE) -> int:
+    """Blocks to cut the bits into: the number for which a code meets the least work over all keys.
 
-    A shorter key only joins buckets: codes that agree on the block still meet.
+    With m blocks two near codes agree on m - distance of them, whichever those are: more
+    blocks make more keys, and longer ones.  Few codes take distance + 1 blocks; each step
+    up keeps buckets near BUCKET codes for about a hundred times as many.
     """
-    cuts = [BITS * i // (DISTANCE + 1) for i in range(DISTANCE + 2)]
-    width = cuts[k + 1] - cuts[k]
+    def work(m: int) -> float:
+        width = min(sum(w for _, w in part) for part in _parts(m, distance))
+        return len(_parts(m, distance)) * (KEY_COST + max(BUCKET, codes / 2.0**width))
+
+    return min(range(distance + 1, distance + 5), key=work)
+
+
+def _parts(m: int, distance: int = DISTANCE) -> list[list[tuple[int, int]]]:
+    """For each choice of m - distance of m blocks: their (lowest bit, width)."""
+    cuts = [BITS * i // m for i in range(m + 1)]
+    return [[(cuts[i], cuts[i + 1] - cuts[i]) for i in some] for some in combinations(range(m), m - distance)]
+
+
+def _key(fp: Column, part: list[tuple[int, int]], codes: int) -> Column:
+    """Value of the chosen blocks, less low bits while buckets would hold under BUCKET codes on average.
+
+    A shorter key only joins buckets: codes that agree on the blocks still meet.
+    """
+    width = sum(w for _, w in part)
     drop = width - min(width, max(0, (max(codes, 1) // BUCKET).bit_length()))
-    return F.shiftrightunsigned(fp, cuts[k] + drop).bitwiseAND(F.lit((1 << (width - drop)) - 1))
+    value = F.lit(0).cast("long")
+    for low, w in part:
+        value = F.shiftleft(value, w).bitwiseOR(F.shiftrightunsigned(fp, low).bitwiseAND(F.lit((1 << w) - 1).cast("long")))
+    return F.shiftrightunsigned(value, drop)
 
 
 def _search(pdf: pd.DataFrame) -> pd.DataFrame:
@@ -184,10 +209,11 @@ def _search(pdf: pd.DataFrame) -> pd.DataFrame:
     return pd.DataFrame({"a": s[[i for i, _ in links]], "b": s[[r for _, r in links]]}, dtype="int64")
 
 
-def links(codes: DataFrame, chunk: int = CHUNK) -> DataFrame:
+def links(codes: DataFrame, chunk: int = CHUNK, *, blocks: int | None = None) -> DataFrame:
     """(a, b): spanning links between distinct codes (one column, fp)."""
     n = codes.count()
-    keyed = codes.select("fp", F.explode(F.array(*[F.struct(F.lit(k).alias("k"), _block(F.col("fp"), k, n).alias("v")) for k in range(DISTANCE + 1)])).alias("x")).select("fp", "x.k", "x.v")
+    parts = _parts(blocks or blocks_for(n))
+    keyed = codes.select("fp", F.explode(F.array(*[F.struct(F.lit(k).alias("k"), _key(F.col("fp"), part, n).alias("v")) for k, part in enumerate(parts)])).alias("x")).select("fp", "x.k", "x.v")
     hot = keyed.groupBy("k", "v").agg(F.count("*").alias("n")).where(F.col("n") > 1)
     keyed = keyed.join(hot, ["k", "v"]).withColumn("chunks", F.ceil(F.col("n") / chunk).cast("int"))
     own = F.pmod(F.xxhash64("fp"), F.col("chunks")).cast("int")
@@ -228,11 +254,12 @@ def keep_one(docs: DataFrame) -> DataFrame:
     """One document of each component, its columns untouched: the smallest id (null last), then the smallest text hash.
 
     The join and the removal of repeated rows share one partitioning, so texts move once.
+    Names that begin with ``__keep_`` are reserved.
     """
-    rank = F.struct(F.coalesce("doc_id", F.lit(9223372036854775807)).alias("__id"), F.col("text_key").alias("__key"))
+    rank = F.struct(F.coalesce("doc_id", F.lit(9223372036854775807)).alias("__keep_id"), F.col("text_key").alias("__keep_key"))
     best = near_duplicates(docs).groupBy("root").agg(F.min(rank).alias("b")).select("b.*")
-    keyed = docs.withColumns({"__id": F.coalesce(F.col("doc_id").cast("long"), F.lit(9223372036854775807)), "__key": F.xxhash64("text")})
-    return keyed.join(best, ["__id", "__key"], "left_semi").dropDuplicates(["__id", "__key"]).drop("__id", "__key")
+    keyed = docs.withColumns({"__keep_id": F.coalesce(F.col("doc_id").cast("long"), F.lit(9223372036854775807)), "__keep_key": F.xxhash64("text")})
+    return keyed.join(best, ["__keep_id", "__keep_key"], "left_semi").dropDuplicates(["__keep_id", "__keep_key"]).drop("__keep_id", "__keep_key")
 
 
 def op9_gray_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

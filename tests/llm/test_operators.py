@@ -393,6 +393,32 @@ def test_gray_index_equals_brute_force():
     assert all((int(a) ^ int(b)).bit_count() == 1 for a, b in itertools.pairwise(order))
 
 
+@pytest.mark.parametrize("blocks", [5, 6, 7, 8])
+def test_links_for_every_number_of_blocks(spark, monkeypatch, blocks):
+    """Codes 0 to 6 bits from a few bases, keys of full width: the components equal brute force."""
+    monkeypatch.setattr(neardup, "BUCKET", 1)
+    rng = np.random.default_rng(blocks)
+    base = [int(x) for x in rng.integers(-(1 << 63), 1 << 63, 12)]
+    codes = {b for b in base}
+    for b in base:
+        for k in rng.integers(1, 7, 20):
+            codes.add(b ^ sum(1 << int(i) for i in rng.choice(63, k, replace=False)))
+    codes = sorted(codes)
+    up = list(range(len(codes)))
+    root = lambda i: i if up[i] == i else root(up[i])
+    for i, j in itertools.combinations(range(len(codes)), 2):
+        if ((codes[i] ^ codes[j]) % (1 << 64)).bit_count() <= 4:
+            up[max(root(i), root(j))] = min(root(i), root(j))
+    df = spark.createDataFrame([(c,) for c in codes], "fp long")
+    got = {r["node"]: r["root"] for r in neardup.components(neardup.links(df, blocks=blocks)).collect()}
+    assert [got.get(c, c) for c in codes] == [codes[root(i)] for i in range(len(codes))]
+
+
+def test_number_of_blocks_grows_slowly():
+    chosen = [neardup.blocks_for(10**k) for k in range(13)]
+    assert chosen[:7] == [5] * 7 and chosen == sorted(chosen) and chosen[-1] == 8
+
+
 def test_keep_one_of_each_component(spark, edge):
     far = "quite another text that shares no words with any of the rest here"
     d = edge.union(spark.createDataFrame([(None, far, "en", "z", 1, 1, "r"), (None, far, "en", "z", 1, 1, "r")], edge.schema))
