@@ -81,8 +81,8 @@ def _cut(n: int) -> Column:
     return F.transform(F.col(f"s{n}"), lambda s: F.struct(s.alias("at"), F.lit(n).alias("length"), text(s).alias("window_text")))
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated: one row per document row."""
+def _marked(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """The columns of ``contamination`` and text_key, a hash of the text to find the row again."""
     spark = docs.sparkSession
     windows = stash(item_windows(benchmark.select("item_id", "text")), "winnow-windows")
     prints = item_prints(windows)
@@ -125,7 +125,18 @@ def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     n_hit = F.coalesce(F.col("n_hit"), F.lit(0)).cast("long")
     return out.select(
         "doc_id", "n_words", n_hit.alias("n_hit"), F.size(items).cast("long").alias("n_items"),
-        F.sha2(F.array_join(items, ","), 256).alias("items_sha256"), (n_hit > 0).alias("contaminated"))
+        F.sha2(F.array_join(items, ","), 256).alias("items_sha256"), (n_hit > 0).alias("contaminated"), "text_key")
+
+
+def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated: one row per document row."""
+    return _marked(docs, benchmark).drop("text_key")
+
+
+def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+    """docs without contaminated rows, found by id and text: a clean row that shares its id with one stays."""
+    bad = _marked(docs, benchmark).where("contaminated").select(F.col("doc_id").alias("__bad_id"), F.col("text_key").alias("__bad_text")).distinct()
+    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["__bad_id"]) & (F.xxhash64(docs["text"]) == bad["__bad_text"]), "left_anti")
 
 
 def _sharing(d: DataFrame, lengths: list[int], prints: DataFrame) -> DataFrame:

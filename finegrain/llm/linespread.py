@@ -10,7 +10,7 @@ all others.
 Defined cases: null texts stay null and have no lines; a null site is a site of its own;
 a null doc_id is larger than every other id, such rows are told apart by their text;
 repeated rows get equal results; lines of fewer than MIN_WORDS words are left alone; extra
-columns pass through ``drop_boilerplate`` untouched.
+columns pass through ``drop_boilerplate`` untouched (``__spread_`` names are reserved).
 """
 
 from __future__ import annotations
@@ -82,27 +82,25 @@ def boilerplate(occ: DataFrame, sites: int = SITES) -> DataFrame:
 
 
 def removals(docs: DataFrame, sites: int = SITES) -> DataFrame:
-    """(k_id, k_text, gone): for each document that loses lines, their hashes."""
+    """(__spread_id, __spread_text, __spread_gone): for each document that loses lines, their hashes."""
     occ = stash(occurrences(docs), "spread-occurrences")
     bad = stash(boilerplate(occ, sites), "spread-lines")
     hit = occ.join(small_side(bad, bad.count(), MAX_LINES), "line").where(F.col("doc") != F.col("first"))
-    return hit.groupBy(F.col("doc_id").alias("k_id"), F.col("text_key").alias("k_text")).agg(F.collect_set("line").alias("gone"))
+    return hit.groupBy(F.col("doc_id").alias("__spread_id"), F.col("text_key").alias("__spread_text")).agg(F.collect_set("line").alias("__spread_gone"))
 
 
 def drop_boilerplate(docs: DataFrame, sites: int = SITES) -> DataFrame:
-    """docs with ``text`` rewritten, plus n_lines and n_removed; every row stays."""
-    plain = docs.select("doc_id", "text", "source")
-    cut = removals(plain, sites)
-    d = docs.withColumn("__key", F.xxhash64("text")).join(cut, F.col("doc_id").eqNullSafe(F.col("k_id")) & (F.col("__key") == F.col("k_text")), "left")
+    """docs with ``text`` rewritten, plus n_lines and n_removed (which replace columns of those names); every row stays."""
+    cut, gone = removals(docs.select("doc_id", "text", "source"), sites), F.col("__spread_gone")
+    d = docs.join(cut, docs["doc_id"].eqNullSafe(cut["__spread_id"]) & (F.xxhash64(docs["text"]) == cut["__spread_text"]), "left")
     lines = F.split("text", "\n")
-    stays = F.filter(lines, lambda x: ~(_counts(x) & F.array_contains(F.col("gone"), line_key(x))))
-    d = d.withColumn("__kept", F.when(F.col("gone").isNull(), lines).otherwise(stays))
-    n = F.coalesce(F.size(lines), F.lit(0))
-    n = F.when(F.col("text").isNull(), 0).otherwise(n)
-    left = F.when(F.col("text").isNull(), 0).otherwise(F.size("__kept"))
+    stays = F.filter(lines, lambda x: ~(_counts(x) & F.array_contains(gone, line_key(x))))
+    d = d.withColumn("__spread_kept", F.when(gone.isNull(), lines).otherwise(stays))
+    n = F.when(F.col("text").isNull(), 0).otherwise(F.size(lines))
+    left = F.when(F.col("text").isNull(), 0).otherwise(F.size("__spread_kept"))
     d = d.withColumns({"n_lines": n.cast("long"), "n_removed": (n - left).cast("long")})
-    d = d.withColumn("text", F.when(F.col("gone").isNull(), F.col("text")).otherwise(F.array_join("__kept", "\n")))
-    return d.drop("__key", "__kept", "k_id", "k_text", "gone")
+    d = d.withColumn("text", F.when(gone.isNull(), F.col("text")).otherwise(F.array_join("__spread_kept", "\n")))
+    return d.drop("__spread_id", "__spread_text", "__spread_gone", "__spread_kept")
 
 
 def op10_line_spread(spark: SparkSession, sf_dir: str) -> DataFrame:

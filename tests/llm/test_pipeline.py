@@ -3,6 +3,8 @@
 from collections import Counter
 
 import corpus_pipeline
+from pyspark.sql import functions as F
+
 import __spark_entry__
 from finegrain.llm import decontaminate, mixing, neardup, quality
 
@@ -22,7 +24,6 @@ def test_stages(spark, docs):
             assert set(now) == good and after.columns == COLUMNS and len(good) < len(was)
         elif name == "lines":
             assert set(now) == set(was) and after.columns == COLUMNS
-        
         elif name == "near_copies":
             ids = {r["doc_id"]: r["component_id"] for r in neardup.near_duplicates(before).collect()}
             assert set(now) == set(ids.values()) and after.columns == COLUMNS
@@ -43,6 +44,23 @@ def test_stages_on_edges(spark, edge, nothing):
             d.count()
 
 
+def test_stages_with_clashing_columns(spark, edge):
+    """Extra columns named like inner ones change no stage's rows."""
+    inner = ("gone", "k_id", "k_text", "text_key", "bad_id", "n_removed", "site", "doc", "first", "fp", "root", "size", "part", "rate", "ws", "score")
+    wide = edge.withColumns({name: F.lit("x") for name in inner})
+    for _, stage in corpus_pipeline.STAGES:
+        plain, more = stage(spark, edge.select(*COLUMNS), SF), stage(spark, wide, SF)
+        assert more.columns == plain.columns and Counter(map(tuple, more.collect())) == Counter(map(tuple, plain.collect()))
+
+
+def test_benchmark_stage_keeps_clean_rows_of_a_shared_id(spark):
+    passage = spark.read.parquet(f"{SF}/benchmark.parquet").where("size(split(text, ' ')) > 20").first()["text"]
+    rows = [(None, "nothing to see here", "en", "a", 19), (None, passage, "en", "a", 9), (1, passage, "en", "a", 9), (1, "clean words only", "en", "a", 16)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    left = dict(corpus_pipeline.STAGES)["benchmark"](spark, docs, SF).collect()
+    assert sorted(r["text"] for r in left) == ["clean words only", "nothing to see here"]
+
+
 def test_registered():
     names = list(__spark_entry__.queries())
     assert [n for n in range(1, 11) if sum(x.startswith(f"op{n}_") for x in names) != 1] == [] and "pipeline" in names
