@@ -66,7 +66,7 @@ def estimates(sk: DataFrame) -> DataFrame:
     """(line, sites, first): HyperLogLog estimate, by linear counting while registers are empty."""
     m = REGISTERS
     alpha = 0.7213 / (1 + 1.079 / m)
-    e = sk.groupBy("line").agg(F.count("*").alias("used"), F.sum(F.pow(F.lit(2.0), -F.col("rank"))).alias("s"), F.min("first").alias("first")).where(F.col("used") > 1)
+    e = sk.groupBy("line").agg(F.count("*").alias("used"), F.sum(F.pow(F.lit(2.0), -F.col("rank"))).alias("s"), F.min("first").alias("first"))
     raw = alpha * m * m / (F.col("s") + (m - F.col("used")))
     linear = m * F.log(m / (m - F.col("used")))
     return e.select("line", F.when((F.col("used") < m) & (raw <= 2.5 * m), linear).otherwise(raw).alias("sites"), "first")

@@ -325,6 +325,15 @@ def test_line_spread(spark, edge, nothing):
     assert linespread.drop_boilerplate(nothing).count() == 0
 
 
+def test_line_spread_at_low_limits(spark):
+    """Two sites that share a register are told apart: at a limit of two every such line counts."""
+    line = lambda i: f"this is the shared line number {i}"
+    rows = [(i, line(i // 2), f"s{i}") for i in range(3000)] + [(9999, "a line of one site that stays alone", "s0")]
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = {r["doc_id"]: r["n_removed"] for r in linespread.drop_boilerplate(d, sites=2).collect()}
+    assert got == {i: i % 2 for i in range(3000)} | {9999: 0}
+
+
 def test_sketch_estimates(spark):
     occ = spark.range(3000).select((F.col("id") % 3).alias("line"), F.lit(1).alias("doc"), F.when(F.col("id") % 3 == 0, F.col("id") % 30).when(F.col("id") % 3 == 1, F.col("id") % 600).otherwise(F.col("id")).cast("string").alias("site"))
     got = {r["line"]: r["sites"] for r in linespread.estimates(linespread.sketches(occ)).collect()}
