@@ -17,7 +17,7 @@ from finegrain.functions.columns import rounded
 from finegrain.kernels import dct as transform
 from finegrain.kernels import lsq, splitting
 from finegrain.kernels.consistency import project
-from finegrain.plans.planner import STATE_ARRAYS, TASK_BYTES
+from finegrain.plans.planner import STATE_ARRAYS, TASK_BYTES, TASKS_PER_PARTITION
 
 METHODS = ("bp", "bp_nn", "bp_nns", "bp_l2", "ls_min", "ls_smooth", "ls_periodic", "uniform")
 SOLVED = "entity string, method string, values array<double>, iterations int, res_reports double, res_nonneg double, res_split double, objective double, was_conflict boolean, options map<string,double>, certificate map<string,double>"
@@ -76,8 +76,8 @@ def solve_packed(packed: DataFrame, n: int, methods: list[str], certify: bool =
     def group(g: pd.DataFrame) -> pd.DataFrame:
         s, e = np.asarray(g["starts"].iloc[0]), np.asarray(g["ends"].iloc[0])
         method, out = g["method"].iloc[0], []
-        for lo in range(0, len(g), width):
-            part = g.iloc[lo : lo + width]
+        for at in np.array_split(np.arange(len(g)), max(1, round(len(g) / width))):
+            part = g.iloc[at]
             y = np.stack(part["y"].to_numpy()).T.astype(float)
             if not len(s):
                 continue
@@ -95,16 +95,13 @@ def solve_packed(packed: DataFrame, n: int, methods: list[str], certify: bool =
             }))
         return pd.concat(out) if out else pd.DataFrame({c.split()[0]: [] for c in schema.split(", ")})
 
-    rows = packed.withColumn("method", F.explode(F.array(*map(F.lit, methods))))
-    shard = F.pmod(F.xxhash64("entity", *keys), F.ceil(F.count(F.lit(1)).over(_per_layout()) / width)).cast("int")
-    rows = rows.withColumn("shard", shard)
-    return rows.groupBy("layout_id", "method", "shard").applyInPandas(group, schema)
-
-
-def _per_layout():
-    from pyspark.sql import Window
-
-    return Window.partitionBy("layout_id", "method")
+    # Layouts that more than one group shares, at most one in ``width`` entities; AQE broadcasts them only by their measured size.
+    hot = packed.groupBy("layout_id").agg(F.ceil(F.count(F.lit(1)) / width).cast("int").alias("shards")).where(F.col("shards") > 1)
+    rows = packed.join(hot, "layout_id", "left").withColumn("shard", F.pmod(F.xxhash64("entity", *keys), F.coalesce("shards", F.lit(1))).cast("int")).drop("shards")
+    rows = rows.withColumn("method", F.explode(F.array(*map(F.lit, methods))))
+    # A group is much arithmetic over few bytes: a stated number of partitions keeps AQE from joining them into one task.
+    parts = TASKS_PER_PARTITION * int(packed.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return rows.repartition(parts, "layout_id", "method", "shard").groupBy("layout_id", "method", "shard").applyInPandas(group, schema)
 
 
 def disaggregate(reports: DataFrame, n: int, method: str | list[str] = "bp_nns", **opt) -> DataFrame:

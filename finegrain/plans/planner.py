@@ -10,9 +10,12 @@ from pyspark.sql import functions as F
 
 from finegrain.kernels import systems
 
-#: Bytes of working state that one task may hold.
-TASK_BYTES = 64 * 2**20
+#: Bytes of working state of the columns solved together.  At 357 ticks this is 146 columns: one column takes
+#: 296 us a step alone, 20 us among 128, and 36 us among 2048, whose state no longer fits the cache.
+TASK_BYTES = 4 * 2**20
 STATE_ARRAYS = 10
+#: Solver partitions for each shuffle partition of the session, so that groups of unequal cost even out.
+TASKS_PER_PARTITION = 2
 
 
 @dataclass(frozen=True)

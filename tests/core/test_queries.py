@@ -116,3 +116,15 @@ def test_empty_and_null_inputs(spark):
     rows = spark.createDataFrame([("a", 0, 0, 5, 10.0), ("a", 1, 5, 10, None)], "entity string, report_id long, start_tick int, end_tick int, y double")
     assert disaggregate(rows, 10, max_iter=50).count() == 10
     assert spark.range(1).select(C.red(C.F.lit(0.0), C.F.lit(0.0)).alias("r")).first()["r"] == 0
+
+
+def test_shared_layout_is_sharded(spark, sf, monkeypatch):
+    """Entities of one layout spread over many groups, with the same answers and no row lost."""
+    from finegrain.operators import solve
+
+    reports = L.aggregate_reports(T.panel(spark, sf, "user_daily"), L.regular_layout(spark, 30, 7, 3))
+    one = {(r["entity"], r["tick"]): r["x_hat"] for r in disaggregate(reports, 30, max_iter=50).collect()}
+    monkeypatch.setattr(solve, "TASK_BYTES", 8 * solve.STATE_ARRAYS * 30 * 4)
+    many = {(r["entity"], r["tick"]): r["x_hat"] for r in disaggregate(reports, 30, max_iter=50).collect()}
+    assert many.keys() == one.keys() and len(many) >= 30 * 9
+    assert all(math.isclose(many[k], one[k], abs_tol=1e-6) for k in one)
