@@ -76,9 +76,9 @@ for _which, _sql in {
 register("tile_series", f"SELECT s.entity, CAST(t.tick AS INTEGER) AS tick, s.value FROM range(2000) t(tick) JOIN ({Q.S3}) s ON s.tick = t.tick % 720")(lambda s, d: T.tile_series(T.standin(s, d, "S3"), 720, 2000))
 
 
-@register("best_interval", f"SELECT 'hours' AS entity, start_tick, CAST(start_tick + 100 AS INTEGER) AS end_tick, known FROM (SELECT CAST(a.tick AS INTEGER) AS start_tick, count(v.tick) AS known FROM range(621) a(tick) LEFT JOIN (SELECT tick FROM ({Q.S3}) WHERE value % 2 = 1) v ON v.tick >= a.tick AND v.tick < a.tick + 100 GROUP BY a.tick ORDER BY known DESC, start_tick LIMIT 1)")
+@register("best_interval", f"SELECT 'hours' AS entity, start_tick, CAST(start_tick + 100 AS INTEGER) AS end_tick, known FROM (SELECT CAST(a.tick AS INTEGER) AS start_tick, count(v.tick) AS known FROM range(621) a(tick) LEFT JOIN (SELECT tick FROM ({Q.S3}) WHERE value > 0) v ON v.tick >= a.tick AND v.tick < a.tick + 100 GROUP BY a.tick ORDER BY known DESC, start_tick LIMIT 1)")
 def best_interval(spark, d):
-    known = T.standin(spark, d, "S3").where("value % 2 = 1").withColumn("entity", F.lit("hours"))
+    known = T.standin(spark, d, "S3").where("value > 0").withColumn("entity", F.lit("hours"))
     return T.best_interval(known, 100, 720)
 
 
@@ -216,12 +216,12 @@ def dct_orthogonality(spark, d):
     return x.join(y, F.col("x.tick") == F.col("y.tick")).groupBy(F.col("x.k").alias("a"), F.col("y.k").alias("b")).agg(F.sum(F.col("x.phi") * F.col("y.phi")).alias("v")).select("a", "b", C.six(F.col("v")).alias("dot"))
 
 
-_EMB = "SELECT CAST(vec_id AS VARCHAR) AS entity, CAST(t AS INTEGER) AS tick, CAST(embedding[t + 1] AS DOUBLE) AS value FROM embeddings, range(64) g(t) WHERE vec_id < 20"
+_EMB = "SELECT CAST(vec_id AS VARCHAR) AS entity, CAST(t AS INTEGER) AS tick, CAST(embedding[t + 1] AS DOUBLE) AS value FROM embeddings, range(64) g(t)"
 
 
 @register("dct_embeddings", f"SELECT entity, k, {Q.r('coef')} AS coef FROM ({Q.spectrum(_EMB, 64)})")
 def dct_embeddings(spark, d):
-    e = T.load(spark, d, "embeddings", ["vec_id", "embedding"]).where("vec_id < 20")
+    e = T.load(spark, d, "embeddings", ["vec_id", "embedding"])
     s = e.select(F.col("vec_id").cast("string").alias("entity"), V.dct(F.col("embedding").cast("array<double>")).alias("s"))
     return s.select("entity", F.posexplode("s").alias("k", "coef")).withColumn("coef", C.six(F.col("coef")))
 
@@ -425,19 +425,24 @@ def exp_cells_flags(spark, d):
     return c.groupBy("dataset").agg(n.cast("int").alias("cells"), (F.count_if(F.col("bp_nns") < F.col("ls_min")) >= 12).alias("beats_least_norm_mostly"), (F.max(F.col("bp_nns") / F.col("ls_smooth")) < 1.2).alias("never_far_behind_smooth"), F.every((F.col("shift") > 1) | (F.col("bp_nns") < F.col("ls_smooth"))).alias("wins_at_shift_1"))
 
 
-_FAST = {"max_iter": 400}
+#: Numbers of random reports and repeats of the random-layout workload.
+RANDOM_MS, RANDOM_REPEATS = list(range(20, 381, 10)), 20
+
 register("exp_rmse_table")(lambda s, d: X.exp_rmse_table(T.standin(s, d, "S5"), 357))
-register("exp_grid_basic")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp", ["ls_smooth"], L.G15, **_FAST))
-register("exp_grid_nonneg")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nn", ["ls_smooth"], L.G15, **_FAST))
-register("exp_grid_final")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth", "ls_min"], L.G15, **_FAST))
-register("exp_grid_panels")(lambda s, d: X.exp_grid(T.panel(s, d, "region_orders").unionByName(T.standin(s, d, "S2")), 343, "bp_nns", ["ls_smooth"], ((22,), (7, 25)), **_FAST))
-register("exp_summary")(lambda s, d: X.exp_summary(X.exp_grid(T.standin(s, d, "S1").unionByName(T.standin(s, d, "S5")), 357, "bp_nns", ["ls_smooth"], L.G15, **_FAST)))
-register("exp_random")(lambda s, d: X.exp_random(T.standin(s, d, "S5"), 357, [20, 60, 120], 3, **_FAST))
-register("exp_sign_map")(lambda s, d: X.exp_sign_map(X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth"], L.G15, **_FAST)))
-register("exp_ablation")(lambda s, d: X.exp_ablation(X.cells(T.standin(s, d, "S5"), 357, L.G15, ("bp", "bp_nn", "bp_nns"), **_FAST)))
-register("exp_headline")(lambda s, d: X.exp_headline(T.standin(s, d, "S5"), 357, **_FAST))
-register("exp_norms")(lambda s, d: X.exp_norms(T.standin(s, d, "S5"), 357, **_FAST))
-register("exp_conflict")(lambda s, d: X.exp_conflict(T.standin(s, d, "S1"), 357, **_FAST))
+register("exp_rmse_table_variants")(lambda s, d: X.exp_rmse_table(T.standin(s, d, "S5"), 357, methods=("bp", "bp_nn", "bp_nns", "ls_smooth", "ls_min")))
+register("exp_grid_basic")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp", ["ls_smooth"]))
+register("exp_grid_nonneg")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nn", ["ls_smooth"]))
+register("exp_grid_final")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth", "ls_min"]))
+register("exp_grid_panels")(lambda s, d: X.exp_grid(T.panel(s, d, "region_orders").unionByName(T.standin(s, d, "S2")), 343, "bp_nns", ["ls_smooth"]))
+register("exp_summary")(lambda s, d: X.exp_summary(X.exp_grid(T.standin(s, d, "S1").unionByName(T.standin(s, d, "S5")), 357, "bp_nns", ["ls_smooth"])))
+register("exp_by_reports")(lambda s, d: X.exp_by_reports(X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth"]), 357))
+register("exp_random")(lambda s, d: X.exp_random(T.standin(s, d, "S5"), 357, RANDOM_MS, RANDOM_REPEATS))
+register("exp_sign_map")(lambda s, d: X.exp_sign_map(X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth"], L.G338)))
+register("exp_gap_regime")(lambda s, d: X.exp_gap_regime(X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth"], L.G338)))
+register("exp_ablation")(lambda s, d: X.exp_ablation(X.cells(T.standin(s, d, "S5"), 357, L.G78, ("bp", "bp_nn", "bp_nns"))))
+register("exp_headline")(lambda s, d: X.exp_headline(T.standin(s, d, "S5"), 357))
+register("exp_norms")(lambda s, d: X.exp_norms(T.standin(s, d, "S5"), 357))
+register("exp_conflict")(lambda s, d: X.exp_conflict(T.standin(s, d, "S1"), 357))
 _CB = _COMPACT.format(f"sum(coef * {Q.basis('k', 't', 30)})", _TOP.format(_SPEC4, N), N)
 register("exp_compaction", f"SELECT entity, {Q.r('sqrt(avg((c.value - s.value) * (c.value - s.value)))', 4)} AS rmse, {Q.r('sqrt(avg((c.value - s.value) * (c.value - s.value))) / stddev_pop(s.value)', 4)} AS relative FROM ({_CB}) c JOIN ({Q.S4}) s USING (entity, tick) GROUP BY entity")(lambda s, d: X.exp_compaction(daily(s, d), N).select("entity", C.rounded(F.col("rmse"), 4).alias("rmse"), C.rounded(F.col("relative"), 4).alias("relative")))
 
@@ -462,4 +467,4 @@ def month_to_week(spark, d):
     return back.groupBy("entity").agg(F.every(F.abs(F.col("s") - F.col("y")) < 1e-5).alias("months_kept"), (F.sum("s") > 0).alias("nonneg_sum"))
 
 
-register("exp_month_to_week")(lambda s, d: X.exp_month_to_week(T.load(s, d, "orders", ["o_orderdate"]), 730, "1995-01-02", max_iter=200))
+register("exp_month_to_week")(lambda s, d: X.exp_month_to_week(T.load(s, d, "orders", ["o_orderdate"]), 730, "1995-01-02"))
