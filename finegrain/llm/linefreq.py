@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from finegrain.llm.common import SPACE_WORD, small_side, stash, table, words
 
 #: A line is boilerplate in a host from this share of the host's documents on, and from MIN_DOCS documents on.
-SHARE, MIN_DOCS = 0.2, 20
+SHARE, MIN_DOCS = 0.02, 20
 #: A document is depleted when less than this share of its words is left.
 LEFT = 0.2
 #: Hosts with flagged lines up to this number are broadcast.
@@ -31,7 +31,7 @@ def line_key(line: Column) -> Column:
 
 
 def flagged_lines(docs: DataFrame, share: float = SHARE, min_docs: int = MIN_DOCS) -> DataFrame:
-    """(host, lines): hashes of the lines above the limit in each host that has any."""
+    """(host, flagged): hashes of the lines above the limit in each host that has any."""
     lines = F.filter(F.split(F.coalesce("text", F.lit("")), "\n"), lambda x: x.rlike(SPACE_WORD))
     who = F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("#"), F.xxhash64("text").cast("string")))
     base = docs.select(F.col("source").alias("host"), F.xxhash64(who).alias("who"), F.array_distinct(F.transform(lines, line_key)).alias("lines"))
@@ -89,7 +89,7 @@ WITH d AS (
   FROM (SELECT rid, doc_id, host, unnest(lines) AS x FROM d)
 ), hs AS (SELECT host, count(DISTINCT doc_id) AS docs FROM d GROUP BY host
 ), fl AS (
-  SELECT host, l FROM (SELECT host, l, count(DISTINCT doc_id) AS n FROM ln GROUP BY host, l) JOIN hs USING (host) WHERE n >= 20 AND n > 0.2 * docs
+  SELECT host, l FROM (SELECT host, l, count(DISTINCT doc_id) AS n FROM ln GROUP BY host, l) JOIN hs USING (host) WHERE n >= 20 AND n > 0.02 * docs
 ), rm AS (SELECT rid, sum(n) AS n FROM ln SEMI JOIN fl USING (host, l) GROUP BY rid
 ), g AS (
   SELECT rid, p, array_to_string(ws[p + 1 : p + 8], ' ') AS w FROM (SELECT rid, ws, unnest(range(0, len(ws) - 7)) AS p FROM d WHERE len(ws) >= 8)
