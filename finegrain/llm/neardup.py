@@ -52,18 +52,18 @@ def fingerprint(text: str | None) -> int:
     return int.from_bytes(np.packbits(2 * ones > len(h)).tobytes(), "big")
 
 
-def shingle_hashes(text: str | None) -> np.ndarray:
+def shingle_hashes(text: str | None, width: int = SHINGLE) -> np.ndarray:
     """XXH64 of every word shingle, repeats included."""
     ws = (text or "").encode("utf-8", "surrogatepass").translate(LOWER_BYTES).split()
     if not ws:
         return np.empty(0, dtype=np.uint64)
     joined, digest = b" ".join(ws), xxhash.xxh64_intdigest
-    if len(ws) <= SHINGLE:
+    if len(ws) <= width:
         return np.array([digest(joined, SEED)], dtype=np.uint64)
     size = np.fromiter(map(len, ws), dtype=np.int64, count=len(ws))
     stop = np.cumsum(size + 1) - 1
-    start = (stop - size)[: 1 - SHINGLE].tolist()
-    return np.array([digest(joined[a:b], SEED) for a, b in zip(start, stop[SHINGLE - 1 :].tolist(), strict=True)], dtype=np.uint64)
+    start = (stop - size)[: 1 - width].tolist()
+    return np.array([digest(joined[a:b], SEED) for a, b in zip(start, stop[width - 1 :].tolist(), strict=True)], dtype=np.uint64)
 
 
 def _batch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -250,14 +250,16 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     return d.join(named.select("fp", "root").join(least, "root"), "fp").select("doc_id", "text_key", "fp", "root", "component_id")
 
 
-def keep_one(docs: DataFrame) -> DataFrame:
+def keep_one(docs: DataFrame, groups: DataFrame | None = None) -> DataFrame:
     """One document of each component, its columns untouched: the smallest id (null last), then the smallest text hash.
 
+    ``groups`` (doc_id, text_key, root) are the components, those of ``near_duplicates`` if not given.
+
     The join and the removal of repeated rows share one partitioning, so texts move once.
     Names that begin with ``__keep_`` are reserved.
     """
     rank = F.struct(F.coalesce("doc_id", F.lit(9223372036854775807)).alias("__keep_id"), F.col("text_key").alias("__keep_key"))
-    best = near_duplicates(docs).groupBy("root").agg(F.min(rank).alias("b")).select("b.*")
+    best = (near_duplicates(docs) if groups is None else groups).groupBy("root").agg(F.min(rank).alias("b")).select("b.*")
     keyed = docs.withColumns({"__keep_id": F.coalesce(F.col("doc_id").cast("long"), F.lit(9223372036854775807)), "__keep_key": F.xxhash64("text")})
     return keyed.join(best, ["__keep_id", "__keep_key"], "left_semi").dropDuplicates(["__keep_id", "__keep_key"]).drop("__keep_id", "__keep_key")
 

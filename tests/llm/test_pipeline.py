@@ -1,12 +1,14 @@
 """The corpus pipeline stage by stage against brute force, and the registration of the queries."""
 
+import itertools
+import re
 from collections import Counter
 
 import corpus_pipeline
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from finegrain.llm import decontaminate, mixing, neardup, quality
+from finegrain.llm import decontaminate, mixing, nearcopies, neardup, quality
 
 SF = "/root/testdata/sf0.001"
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -64,3 +66,29 @@ def test_benchmark_stage_keeps_clean_rows_of_a_shared_id(spark):
 def test_registered():
     names = list(__spark_entry__.queries())
     assert [n for n in range(1, 11) if sum(x.startswith(f"op{n}_") for x in names) != 1] == [] and "pipeline" in names
+
+
+def brute_sets(text):
+    ws = re.findall(r"[^\x20\x09-\x0D]+", (text or "").translate({c: c + 32 for c in range(65, 91)}))
+    return {tuple(ws[i : i + 5]) for i in range(max(1, len(ws) - 4))} if ws else set()
+
+
+def test_near_copies_equal_brute_force_jaccard(spark, docs, edge, monkeypatch):
+    """The groups are those of exact Jaccard >= 0.8 on five-word shingles, also where fingerprints are far apart."""
+    monkeypatch.setattr(nearcopies.links, "__defaults__", (3,))
+    rows = [(r["doc_id"], r["text"]) for r in docs.select("doc_id", "text").union(edge.select("doc_id", "text")).collect()]
+    base = [f"w{i}" for i in range(60)]
+    rows += [(9000 + k, " ".join([*base[: 60 - k], *(f"x{k}y{i}" for i in range(k))])) for k in range(8)]
+    sets = [brute_sets(t) for _, t in rows]
+    up = list(range(len(rows)))
+    root = lambda i: i if up[i] == i else root(up[i])
+    for a, b in itertools.combinations(range(len(rows)), 2):
+        if (sets[a] == sets[b] or len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])) and root(a) != root(b):
+            up[max(root(a), root(b))] = min(root(a), root(b))
+    d = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = nearcopies.near_copies(d)
+    sizes = lambda it: sorted(Counter(it).values())
+    assert sizes(r["root"] for r in got.collect()) == sizes(root(i) for i in range(len(rows)))
+    whole = d.selectExpr("doc_id", "text", "'en' AS lang", "'a' AS source", "0L AS n_chars")
+    kept = {r["doc_id"] for r in dict(corpus_pipeline.STAGES)["near_copies"](spark, whole, SF).collect()}
+    assert 9000 in kept and not kept & set(range(9001, 9007))
