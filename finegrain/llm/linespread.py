@@ -9,8 +9,9 @@ all others.
 
 Defined cases: null texts stay null and have no lines; a null site is a site of its own;
 a null doc_id is larger than every other id, such rows are told apart by their text;
-repeated rows get equal results; lines of fewer than MIN_WORDS words are left alone; extra
-columns pass through ``drop_boilerplate`` untouched (``__spread_`` names are reserved).
+repeated rows get equal results; lines of fewer than ``least`` words are left alone (MIN_WORDS in
+op10, whose SQL says so; 1, every line with a word, in the pipeline); extra columns pass through
+``drop_boilerplate`` untouched (``__spread_`` names are reserved).
 """
 
 from __future__ import annotations
@@ -38,19 +39,19 @@ def line_key(line: Column) -> Column:
     return F.xxhash64(F.lower(F.trim(F.regexp_replace(line, r"[\x20\x09-\x0D]+", " "))))
 
 
-def _counts(line: Column) -> Column:
-    return F.regexp_count(line, F.lit(SPACE_WORD)) >= MIN_WORDS
+def _counts(line: Column, least: int) -> Column:
+    return F.regexp_count(line, F.lit(SPACE_WORD)) >= least
 
 
-def keys_of(text: Column) -> Column:
+def keys_of(text: Column, least: int = MIN_WORDS) -> Column:
     """Distinct hashes of the lines of a text that are long enough to count."""
-    return F.array_distinct(F.transform(F.filter(F.split(F.coalesce(text, F.lit("")), "\n"), _counts), line_key))
+    return F.array_distinct(F.transform(F.filter(F.split(F.coalesce(text, F.lit("")), "\n"), lambda x: _counts(x, least)), line_key))
 
 
-def occurrences(docs: DataFrame) -> DataFrame:
+def occurrences(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
     """(line, site, doc, doc_id, text_key): one row for each distinct line of a document."""
     doc = F.coalesce(F.col("doc_id").cast("long"), F.lit(_LAST))
-    return docs.select(F.coalesce(F.col("source"), F.lit("\u0000")).alias("site"), doc.alias("doc"), "doc_id", F.xxhash64("text").alias("text_key"), F.explode(keys_of(F.col("text"))).alias("line"))
+    return docs.select(F.coalesce(F.col("source"), F.lit("\u0000")).alias("site"), doc.alias("doc"), "doc_id", F.xxhash64("text").alias("text_key"), F.explode(keys_of(F.col("text"), least)).alias("line"))
 
 
 def sketches(occ: DataFrame) -> DataFrame:
@@ -81,20 +82,20 @@ def boilerplate(occ: DataFrame, sites: int = SITES) -> DataFrame:
     return est.where(F.col("sites") > sites * NEAR).select("line", "first").unionByName(exact)
 
 
-def removals(docs: DataFrame, sites: int = SITES) -> DataFrame:
+def removals(docs: DataFrame, sites: int = SITES, least: int = MIN_WORDS) -> DataFrame:
     """(__spread_id, __spread_text, __spread_gone): for each document that loses lines, their hashes."""
-    occ = stash(occurrences(docs), "spread-occurrences")
+    occ = stash(occurrences(docs, least), "spread-occurrences")
     bad = stash(boilerplate(occ, sites), "spread-lines")
     hit = occ.join(small_side(bad, bad.count(), MAX_LINES), "line").where(F.col("doc") != F.col("first"))
     return hit.groupBy(F.col("doc_id").alias("__spread_id"), F.col("text_key").alias("__spread_text")).agg(F.collect_set("line").alias("__spread_gone"))
 
 
-def drop_boilerplate(docs: DataFrame, sites: int = SITES) -> DataFrame:
+def drop_boilerplate(docs: DataFrame, sites: int = SITES, least: int = MIN_WORDS) -> DataFrame:
     """docs with ``text`` rewritten, plus n_lines and n_removed (which replace columns of those names); every row stays."""
-    cut, gone = removals(docs.select("doc_id", "text", "source"), sites), F.col("__spread_gone")
+    cut, gone = removals(docs.select("doc_id", "text", "source"), sites, least), F.col("__spread_gone")
     d = docs.join(cut, docs["doc_id"].eqNullSafe(cut["__spread_id"]) & (F.xxhash64(docs["text"]) == cut["__spread_text"]), "left")
     lines = F.split("text", "\n")
-    stays = F.filter(lines, lambda x: ~(_counts(x) & F.array_contains(gone, line_key(x))))
+    stays = F.filter(lines, lambda x: ~(_counts(x, least) & F.array_contains(gone, line_key(x))))
     d = d.withColumn("__spread_kept", F.when(gone.isNull(), lines).otherwise(stays))
     n = F.when(F.col("text").isNull(), 0).otherwise(F.size(lines))
     left = F.when(F.col("text").isNull(), 0).otherwise(F.size("__spread_kept"))

@@ -92,3 +92,10 @@ def test_near_copies_equal_brute_force_jaccard(spark, docs, edge, monkeypatch):
     whole = d.selectExpr("doc_id", "text", "'en' AS lang", "'a' AS source", "0L AS n_chars")
     kept = {r["doc_id"] for r in dict(corpus_pipeline.STAGES)["near_copies"](spark, whole, SF).collect()}
     assert 9000 in kept and not kept & set(range(9001, 9007))
+
+
+def test_lines_stage_removes_short_lines(spark):
+    rows = [(i, f"All rights reserved.\nown text {i}\n\nMenu", "en", f"s{i}", 0) for i in range(8)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    got = {r["doc_id"]: r["text"] for r in dict(corpus_pipeline.STAGES)["lines"](spark, docs, SF).collect()}
+    assert got == {0: rows[0][1]} | {i: f"own text {i}\n" for i in range(1, 8)}
