@@ -3,10 +3,10 @@
 Counts of all training tokens give the unigram base.  The model is a gated recurrent network
 over the most frequent symbols with one symbol for all other words; such a word is
 then spelled out by its smoothed share among the other words, so the model is a
-distribution over open vocabulary.  Shards of a sample of training documents, whose
-number grows with the corpus, each fit the network by truncated back-propagation from the
-same start, and their weights are averaged on the executors; counts cover every training
-document and scores every whole text.
+distribution over open vocabulary.  Shards of the training documents, whose number grows
+with the corpus, each fit the network by truncated back-propagation from the same start,
+and their weights are averaged on the executors; every training document is in one shard,
+counts cover them all and scores every whole text.
 
 The frequent words are a bounded table (COMMON) that travels to the workers.  Rarer words
 leave as hashes and meet their counts in one join, in which no key is frequent by
@@ -35,8 +35,8 @@ from finegrain.llm import gru
 from finegrain.llm.common import LOWER_BYTES, fold, stash, table
 
 COMMON, HELD = 20_000, 1
-#: Share of the training documents that the network learns from, the least number of them, and documents a shard.
-SHARE, LEAST, SHARD = 1 / 24, 1500, 800
+#: Training documents a shard.
+SHARD = 800
 MERGE = 16
 CHUNK_BYTES = 4_000_000
 END_KEY = -1
@@ -116,14 +116,17 @@ def _encode(text: bytes | None, codes: Codes) -> tuple[np.ndarray, list[int]]:
     return np.fromiter(map(codes.__getitem__, ws), dtype=np.int64, count=len(ws)), codes.rare
 
 
+def training_shards(docs: DataFrame) -> tuple[DataFrame, int]:
+    """(doc_id, text, shard) of every training document, and the number of shards; rows without an id are dealt by their text."""
+    d = docs.where(fold("doc_id") != HELD)
+    shards = max(1, round(d.count() / SHARD))
+    who = F.coalesce(F.col("doc_id"), F.xxhash64("text"))
+    return d.select("doc_id", "text", F.pmod(F.xxhash64(who, F.lit("shard")), F.lit(shards)).cast("int").alias("shard")), shards
+
+
 def train_network(docs: DataFrame, lexicon: Lexicon) -> bytes:
     """Weights averaged over shards; every merge step takes MERGE of them on an executor."""
-    d = docs.where(fold("doc_id") != HELD)
-    n = d.count()
-    share = min(1.0, max(SHARE, LEAST / max(n, 1)))
-    shards = max(1, round(n * share / SHARD))
-    h = F.pmod(F.xxhash64("doc_id", F.lit("lm")), F.lit(1 << 30))
-    sample = d.where(h < int(share * (1 << 30))).select("doc_id", "text", F.pmod(F.xxhash64("doc_id", F.lit("shard")), F.lit(shards)).cast("int").alias("shard"))
+    dealt, shards = training_shards(docs)
     start = gru.initial(lexicon.counts)
     shared = docs.sparkSession.sparkContext.broadcast((lexicon, gru.pack(start)))
     schema = "shard int, weight double, data binary"
@@ -141,7 +144,7 @@ def train_network(docs: DataFrame, lexicon: Lexicon) -> bytes:
         mean = sum(np.frombuffer(x, dtype=np.float32).astype(float) * k for x, k in zip(group["data"], w, strict=True)) / w.sum()
         return pd.DataFrame({"shard": [int(group["shard"].iloc[0]) // MERGE], "weight": [w.sum()], "data": [mean.astype(np.float32).tobytes()]})
 
-    fitted = stash(sample.groupBy("shard").applyInPandas(fit, schema), "lm-shards")
+    fitted = stash(dealt.groupBy("shard").applyInPandas(fit, schema), "lm-shards")
     while shards > 1:
         shards = -(-shards // MERGE)
         fitted = fitted.groupBy(F.floor(F.col("shard") / MERGE).alias("g")).applyInPandas(lambda g: merge(g.sort_values("shard")), schema)

@@ -264,6 +264,13 @@ def test_lm_base_equals_brute_force_and_model_beats_it(docs, edge):
     assert lmscore.score(docs.limit(0)).count() == 0
 
 
+def test_lm_learns_from_every_training_document(spark):
+    d = spark.range(40_000).select(F.col("id").alias("doc_id"), F.lit("a b").alias("text"))
+    dealt, shards = lmscore.training_shards(d)
+    want = d.where(lmscore.fold("doc_id") != 1).count()
+    assert dealt.count() == want == dealt.select("doc_id").distinct().count() and dealt.select("shard").distinct().count() == shards == round(want / 800)
+
+
 def test_gru_gradient_and_distribution():
     rng = np.random.default_rng(3)
     p = {k: v.astype(np.float64) for k, v in gru.initial(rng.integers(1, 50, gru.SYMBOLS).astype(float)).items()}
