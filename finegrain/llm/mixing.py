@@ -1,10 +1,11 @@
 """Mixing sources to target weights by entropy balancing (operator 4).
 
 Document rates minimise the relative entropy to the uniform rate under the token
-constraints of all sources.  The convex dual has one multiplier per constraint; its
-gradient and (diagonal) Hessian are sums over documents, made once as distributed
-aggregates of (source, size), and Newton steps on the multipliers give the rates
-exp(multiplier).  Rates are then rounded to whole copies: going from large to small sizes
+constraints of all sources, no rate above the most copies.  The convex dual has one
+multiplier per constraint and parts by source; its gradient and Hessian are sums over
+documents of size and exp(multiplier * size), taken over the distributed counts of
+(source, size), and Newton steps on the multiplier give each document the rate
+exp(multiplier * size), cut at the most copies.  Rates are then rounded to whole copies: going from large to small sizes
 within a source, each size takes the number of copies that brings the running total
 nearest to the running target, and single copies or pairs of copies move while that brings
 the source's total nearer.  The copies of one size are dealt by a hash order of the ids.
@@ -74,12 +75,38 @@ def dual_rates(sizes_by_group: np.ndarray, want: np.ndarray, steps: int = STEPS)
     return np.where(live, np.exp(dual), 0.0)
 
 
-def diffuse(size: np.ndarray, n: np.ndarray, rate: float, most: int = MOST) -> np.ndarray:
+def document_rates(size: np.ndarray, n: np.ndarray, want: float, most: int = MOST) -> np.ndarray:
+    """Rates min(most, e^(l size)) of the n documents of each size, l by Newton on the source's dual.
+
+    Steps that leave the bracket of the root, which the bound on rates can cause, halve it.
+    """
+    s, k = size.astype(float), n.astype(float)
+    whole = float(s @ k)
+    if want <= 0 or whole <= 0:
+        return np.zeros(len(s))
+    if want >= most * whole * (1 - TOLERANCE):
+        return np.full(len(s), float(most))
+    low, high, dual = min(np.log(want / whole) / s[s > 0].min(), 0.0), np.log(most) / s[s > 0].min(), 0.0
+    rates = lambda m: np.exp(np.minimum(m * s, np.log(most)))
+    for _ in range(4 * STEPS):
+        r = rates(dual)
+        miss = want - float((k * s) @ r)
+        if abs(miss) <= TOLERANCE * want:
+            break
+        low, high = (dual, high) if miss > 0 else (low, dual)
+        bend = float((k * s * s) @ np.where(dual * s < np.log(most), r, 0.0))
+        step = dual + miss / bend if bend > 0 else high
+        dual = step if low < step < high else (low + high) / 2
+    return rates(dual)
+
+
+def diffuse(size: np.ndarray, n: np.ndarray, rate: float | np.ndarray, most: int = MOST) -> np.ndarray:
     """Copies of each distinct size, largest first, so the running total follows the running target."""
     out, due = np.zeros(len(size), dtype=np.int64), 0.0
+    rate = np.broadcast_to(rate, size.shape)
     for k in np.argsort(-size, kind="stable"):
         if size[k] > 0:
-            due += rate * float(size[k]) * float(n[k])
+            due += float(rate[k]) * float(size[k]) * float(n[k])
             out[k] = min(max(int(due / size[k] + 0.5), 0), most * int(n[k]))
             due -= float(out[k]) * float(size[k])
     return repair(size, n, out, due, most)
@@ -126,7 +153,7 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = MOST) -
     def plan(group: pd.DataFrame) -> pd.DataFrame:
         group = group.sort_values("size")
         s, n = group["size"].to_numpy(), group["n"].to_numpy()
-        rate = dual_rates(np.array([group["source_size"].iloc[0]]), np.array([group["target"].iloc[0]]))[0]
+        rate = document_rates(s, n, float(group["target"].iloc[0]), most)
         return group.assign(rate=rate, copies=diffuse(s, n, rate, most))
 
     g = goal.select(F.col("source").alias("g"), "source_size", "target")

@@ -215,6 +215,23 @@ def test_dual_newton():
     assert rates == pytest.approx([0.5, 3.0, 0.0, 0.0])
 
 
+@pytest.mark.parametrize("share", [0.01, 0.4, 1.0, 1.3, 2.2, 2.99, 3.0])
+def test_document_rates_are_tilted_by_size(share):
+    """The optimality conditions: the tokens are met, and log rates below the bound are one multiplier times the size."""
+    size, n = np.array([0, 1, 3, 40, 500, 20_000]), np.array([5, 10, 4, 300, 70, 2])
+    rates = mixing.document_rates(size, n, share * float(size @ n))
+    assert (rates * size) @ n == pytest.approx(share * float(size @ n), rel=1e-9) and rates.max() <= 3 + 1e-9
+    inside = (size > 0) & (rates < 3 - 1e-9) & (rates > 1e-300)
+    tilt = np.log(rates[inside]) / size[inside]
+    assert tilt == pytest.approx(np.full(len(tilt), tilt[:1].sum()), rel=1e-6, abs=1e-12)
+    assert share in (1.0, 3.0) or len(set(rates.tolist())) > 2
+
+
+def test_mix_rates_differ_by_document(docs):
+    rows = [r for r in mixing.mix(docs).collect() if r["size"] and 0.05 < r["target"] / r["source_size"] < 0.95]
+    assert rows and all(len({r["rate"] for r in rows if r["source"] == s}) > 1 for s in {r["source"] for r in rows})
+
+
 # ---- 5 quality
 
 
