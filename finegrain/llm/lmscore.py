@@ -1,20 +1,23 @@
 """Language-model scoring of whole documents (operator 6).
 
 Counts of all training tokens give the unigram base.  The model is a gated recurrent network
-over the most frequent symbols with one symbol for all other words; such a word is
+over the most frequent words with one symbol for all other words; such a word is
 then spelled out by its smoothed share among the other words, so the model is a
-distribution over open vocabulary.  Shards of the training documents, whose number grows
-with the corpus, each fit the network by truncated back-propagation from the same start,
-and their weights are averaged on the executors; every training document is in one shard,
-counts cover them all and scores every whole text.
+distribution over open vocabulary.  Every text is turned into symbols once (two bytes a
+token, written to the shared folder); training and scoring both read those.  Shards of the
+training documents, whose number grows with the corpus, each fit the network by truncated
+back-propagation from the same start, and their weights are averaged on the executors;
+every training document is in one shard, whole, counts cover them all and scores every whole
+text.
 
 The frequent words are a bounded table (COMMON) that travels to the workers.  Rarer words
 leave as hashes and meet their counts in one join, in which no key is frequent by
 construction.
 
 Defined cases: null counts as the empty text (its only token is the end); null ids fall in
-fold 0; repeated rows are learnt and scored each; with no training row the counts are zero;
-extra columns are dropped on entry.
+fold 0; repeated rows are learnt and scored each, and dealt to shards each for itself, so a
+key or a text that fills the corpus fills no shard; with no training row the counts are zero;
+ids that are no whole numbers are an error; extra columns are dropped on entry.
 """
 
 from __future__ import annotations
@@ -34,11 +37,12 @@ from pyspark.sql import functions as F
 from finegrain.llm import gru
 from finegrain.llm.common import LOWER_BYTES, fold, stash, table
 
-COMMON, HELD = 20_000, 1
+COMMON, HELD = 65_536, 1
 #: Training documents a shard.
 SHARD = 800
 MERGE = 16
-CHUNK_BYTES = 4_000_000
+#: Bytes of text, or of symbols, that a worker turns over at once.
+CHUNK_BYTES = 8_000_000
 END_KEY = -1
 _HALF = math.log10(0.5)
 
@@ -75,14 +79,16 @@ class Lexicon:
     def __init__(self, top: list[tuple[int, int]], n: int, v: int, end: int):
         words = [(h, c) for h, c in top if h != END_KEY]
         self.n, self.v, self.end_count = n, v, end
-        inside = words[: gru.SYMBOLS - 2]
+        inside = words[: gru.SYMBOLS - gru.WIDTH - 1]
         self.rest_n, self.rest_v = n - end - sum(c for _, c in inside), v - (end > 0) - len(inside)
-        symbols = sorted([(c, h) for h, c in inside] + [(self.rest_n, "other"), (end, "end")], key=lambda x: (-x[0], str(x[1])))
-        self.counts = np.array([c for c, _ in symbols], dtype=float)
-        place = {h: i for i, (_, h) in enumerate(symbols)}
-        self.other, self.end = place["other"], place["end"]
+        # Nearly half of all tokens are other words: that symbol has a class to itself.
+        self.other, self.end = 0, gru.SYMBOLS - 1
+        self.counts = np.full(gru.SYMBOLS, gru.UNUSED)
+        self.counts[self.other], self.counts[self.end] = max(self.rest_n, 0), end
+        self.counts[gru.WIDTH : gru.WIDTH + len(inside)] = [c for _, c in inside]
+        place = {h: gru.WIDTH + i for i, (h, _) in enumerate(inside)}
         self.row = {h: i for i, (h, _) in enumerate(words)}
-        self.symbol = np.array([place.get(h, self.other) for h, _ in words] + [self.other], dtype=np.int64)
+        self.symbol = np.array([place.get(h, self.other) for h, _ in words] + [self.other], dtype=np.int16)
         self.log_count = np.array([math.log10(c + 0.5) for _, c in words] + [0.0])
 
     def base_floor(self) -> float:
@@ -116,27 +122,67 @@ def _encode(text: bytes | None, codes: Codes) -> tuple[np.ndarray, list[int]]:
     return np.fromiter(map(codes.__getitem__, ws), dtype=np.int64, count=len(ws)), codes.rare
 
 
+def chunks(size: np.ndarray, most: int = CHUNK_BYTES) -> Iterator[tuple[int, int]]:
+    """Runs of rows with ``most`` bytes in all, or one larger row."""
+    total, lo = np.cumsum(size), 0
+    while lo < len(size):
+        hi = max(lo + 1, int(np.searchsorted(total, (total[lo - 1] if lo else 0) + most, side="right")))
+        yield lo, hi
+        lo = hi
+
+
+def _lengths(column: pa.Array) -> np.ndarray:
+    return pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+
+
+def encoded(docs: DataFrame, lexicon: Lexicon) -> DataFrame:
+    """Written: each document's symbols, the sums over its common words, the hashes of its rare words."""
+    shared = docs.sparkSession.sparkContext.broadcast(lexicon)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lex = shared.value
+        codes = Codes(lex)
+        for b in batches:
+            text = b.column("text").cast(pa.binary())
+            for lo, hi in chunks(_lengths(text)):
+                rows = []
+                for i in range(lo, hi):
+                    code, rare = _encode(text[i].as_py(), codes)
+                    common, symbols = code[code >= 0], lex.symbol[code]
+                    logs, far = lex.log_count[common], len(rare) * _HALF
+                    other = float(logs[lex.symbol[common] == lex.other].sum())
+                    rows.append((
+                        len(code) + 1, len(common) + int(lex.end_count > 0),
+                        float(logs.sum()) + math.log10(lex.end_count + 0.5) - (len(code) + 1) * lex.base_floor() + far,
+                        other - int((symbols == lex.other).sum()) * lex.rest_floor() + far, symbols.tobytes(), rare))
+                part, kinds = b.slice(lo, hi - lo), (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.binary(), pa.list_(pa.int64()))
+                yield pa.RecordBatch.from_arrays(
+                    [part.column("doc_id"), part.column("held_out"), *[pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)]],
+                    names=["doc_id", "held_out", "n_tokens", "n_known", "base_score", "spelled", "symbols", "rare"])
+
+    d = docs.select("doc_id", (fold("doc_id") == HELD).alias("held_out"), "text")
+    d = d.mapInArrow(run, "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, spelled double, symbols binary, rare array<long>")
+    return stash(d.withColumn("row", F.monotonically_increasing_id()), "lm-encoded")
+
+
 def training_shards(docs: DataFrame) -> tuple[DataFrame, int]:
-    """(doc_id, text, shard) of every training document, and the number of shards; rows without an id are dealt by their text."""
+    """``docs`` (a written table) without the held-out fold and with a shard for every row, and the number of shards."""
     d = docs.where(fold("doc_id") != HELD)
     shards = max(1, round(d.count() / SHARD))
-    who = F.coalesce(F.col("doc_id"), F.xxhash64("text"))
-    return d.select("doc_id", "text", F.pmod(F.xxhash64(who, F.lit("shard")), F.lit(shards)).cast("int").alias("shard")), shards
+    return d.withColumn("shard", F.pmod(F.xxhash64(F.monotonically_increasing_id(), F.lit("shard")), F.lit(shards)).cast("int")), shards
 
 
-def train_network(docs: DataFrame, lexicon: Lexicon) -> bytes:
+def train_network(coded: DataFrame, lexicon: Lexicon) -> bytes:
     """Weights averaged over shards; every merge step takes MERGE of them on an executor."""
-    dealt, shards = training_shards(docs)
+    dealt, shards = training_shards(coded.select("doc_id", "row", "symbols"))
     start = gru.initial(lexicon.counts)
-    shared = docs.sparkSession.sparkContext.broadcast((lexicon, gru.pack(start)))
+    shared = coded.sparkSession.sparkContext.broadcast((lexicon.end, gru.pack(start)))
     schema = "shard int, weight double, data binary"
 
     def fit(group: pd.DataFrame) -> pd.DataFrame:
-        lex, data = shared.value
-        codes = Codes(lex)
-        group = group.sort_values(["doc_id"], kind="stable")
-        texts = [lex.symbol[_encode((t or "").encode("utf-8", "surrogatepass"), codes)[0]] for t in group["text"]]
-        p, _ = gru.train(texts, gru.unpack(data), lex.end)
+        end, data = shared.value
+        texts = [np.frombuffer(x, dtype=np.int16) for x in group.sort_values("row")["symbols"]]
+        p, _ = gru.train(texts, gru.unpack(data), end)
         return pd.DataFrame({"shard": group["shard"].iloc[:1].to_numpy(), "weight": [float(sum(map(len, texts)) + len(texts))], "data": [gru.pack(p)]})
 
     def merge(group: pd.DataFrame) -> pd.DataFrame:
@@ -144,7 +190,7 @@ def train_network(docs: DataFrame, lexicon: Lexicon) -> bytes:
         mean = sum(np.frombuffer(x, dtype=np.float32).astype(float) * k for x, k in zip(group["data"], w, strict=True)) / w.sum()
         return pd.DataFrame({"shard": [int(group["shard"].iloc[0]) // MERGE], "weight": [w.sum()], "data": [mean.astype(np.float32).tobytes()]})
 
-    fitted = stash(dealt.groupBy("shard").applyInPandas(fit, schema), "lm-shards")
+    fitted = stash(dealt.select("row", "symbols", "shard").groupBy("shard").applyInPandas(fit, schema), "lm-shards")
     while shards > 1:
         shards = -(-shards // MERGE)
         fitted = fitted.groupBy(F.floor(F.col("shard") / MERGE).alias("g")).applyInPandas(lambda g: merge(g.sort_values("shard")), schema)
@@ -152,60 +198,37 @@ def train_network(docs: DataFrame, lexicon: Lexicon) -> bytes:
     return bytes(got[0]) if got else gru.pack(start)
 
 
-def _scored(b: pa.RecordBatch, rows: range, lex: Lexicon, codes: Codes, p: dict) -> list[tuple]:
-    text = b.column("text").cast(pa.binary())
-    found, symbols = [], []
-    for i in rows:
-        code, rare = _encode(text[i].as_py(), codes)
-        common = code[code >= 0]
-        sym = lex.symbol[code]
-        symbols.append(sym)
-        logs = lex.log_count[common]
-        other = lex.symbol[common] == lex.other
-        found.append([
-            len(code) + 1, len(common) + int(lex.end_count > 0), float(logs.sum()) + math.log10(lex.end_count + 0.5) - (len(code) + 1) * lex.base_floor() + len(rare) * _HALF,
-            float(logs[other].sum()) - int((sym == lex.other).sum()) * lex.rest_floor() + len(rare) * _HALF, rare,
-        ])
-    lp = gru.score(symbols, p, lex.end) / math.log(10)
-    for x, s in zip(found, lp.tolist(), strict=True):
-        x[3] += s
-    return found
+def likelihoods(coded: DataFrame, lexicon: Lexicon, weights: bytes) -> DataFrame:
+    """``coded`` with score, the network's log10 probability of the symbols and of the other words' spelling."""
+    shared = coded.sparkSession.sparkContext.broadcast((lexicon.end, weights))
+    d = coded.drop("rare")
+    kept = [c for c in d.columns if c not in ("symbols", "spelled")]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        end, data = shared.value
+        p = gru.unpack(data)
+        for b in batches:
+            for lo, hi in chunks(_lengths(b.column("symbols"))):
+                part = b.slice(lo, hi - lo)
+                lp = gru.score([np.frombuffer(x.as_py(), dtype=np.int16) for x in part.column("symbols")], p, end) / math.log(10)
+                yield pa.RecordBatch.from_arrays([*[part.column(c) for c in kept], pa.array(lp + part.column("spelled").to_numpy(zero_copy_only=False))], names=[*kept, "score"])
+
+    return d.mapInArrow(run, ", ".join(f"{c} {d.schema[c].dataType.simpleString()}" for c in kept) + ", score double")
 
 
 def score(docs: DataFrame) -> DataFrame:
     """The contract's columns, one row per document row."""
-    spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     counts = stash(token_counts(docs), "lm-counts")
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     end = counts.where(F.col("h") == END_KEY).first()
     top = [(r["h"], r["c"]) for r in counts.orderBy(F.desc("c"), "h").limit(COMMON).collect()]
     lexicon = Lexicon(top, n, v, end["c"] if end else 0)
-    shared = spark.sparkContext.broadcast((lexicon, train_network(docs, lexicon)))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lex, data = shared.value
-        p, codes = gru.unpack(data), Codes(lex)
-        for b in batches:
-            size = np.cumsum(pc.fill_null(pc.binary_length(b.column("text")), 0).to_numpy(zero_copy_only=False).astype(np.int64))
-            lo = 0
-            while lo < b.num_rows:
-                base = size[lo - 1] if lo else 0
-                hi = max(lo + 1, int(np.searchsorted(size, base + CHUNK_BYTES, side="right")))
-                rows = _scored(b, range(lo, hi), lex, codes, p)
-                cols = list(zip(*rows, strict=True))
-                part = b.slice(lo, hi - lo)
-                yield pa.RecordBatch.from_arrays([
-                    part.column("doc_id"), part.column("held_out"), pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64()), pa.array(cols[3], pa.float64()), pa.array(cols[4], pa.list_(pa.int64())),
-                ], names=["doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "rare"])
-                lo = hi
-
-    d = docs.select("doc_id", (fold("doc_id") == HELD).alias("held_out"), "text")
-    d = d.mapInArrow(run, "doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, rare array<long>")
-    d = stash(d.withColumn("row", F.monotonically_increasing_id()), "lm-scored")
-    rare = d.select("row", F.explode("rare").alias("h")).join(counts, "h").groupBy("row").agg(F.count("*").alias("k"), F.sum(F.log10(F.col("c") + 0.5) - _HALF).alias("s"))
+    coded = encoded(docs, lexicon)
+    d = likelihoods(coded, lexicon, train_network(coded, lexicon))
+    rare = coded.select("row", F.explode("rare").alias("h")).join(counts, "h").groupBy("row").agg(F.count("*").alias("k"), F.sum(F.log10(F.col("c") + 0.5) - _HALF).alias("s"))
     add = lambda c: F.round(F.col(c) + F.coalesce("s", F.lit(0.0)), 6).alias(c)
-    return d.drop("rare").join(rare, "row", "left").select(
+    return d.join(rare, "row", "left").select(
         "doc_id", "held_out", "n_tokens", (F.col("n_known") + F.coalesce("k", F.lit(0))).alias("n_known"), F.lit(n).cast("long").alias("train_tokens"), add("base_score"), add("score"))
 
 

@@ -288,6 +288,34 @@ def test_lm_learns_from_every_training_document(spark):
     assert dealt.count() == want == dealt.select("doc_id").distinct().count() and dealt.select("shard").distinct().count() == shards == round(want / 800)
 
 
+def test_lm_layout_keeps_every_token_of_whole_documents(monkeypatch):
+    """Streams hold every token once, a document's tokens in order and unbroken up to the piece length."""
+    monkeypatch.setattr(gru, "PIECE", 50)
+    rng = np.random.default_rng(6)
+    docs = [rng.integers(0, 90, n).astype(np.int16) for n in (0, 1, 7, 400, 33, 49, 50, 51, 20, 20)]
+    flows = gru.lay_out(docs, 99, 4)
+    pieces = [tuple(np.append(d, 99)[a : a + 50].tolist()) for d in docs for a in range(0, len(d) + 1, 50)]
+    assert sum(map(len, flows)) == sum(len(d) + 1 for d in docs) and 1 < len(flows) <= 4
+    text = [",".join(map(str, f.tolist())) for f in flows]
+    assert all(any(",".join(map(str, p)) in f for f in text) for p in pieces)
+    p = gru.initial(np.ones(gru.SYMBOLS))
+    assert gru.train(docs[:1], p, 99)[1] > 0 and gru.train([], p, 99)[1] == 0
+
+
+def test_lm_memory_follows_tokens_not_rows_times_longest():
+    """One long text beside hundreds of short ones is scored within a few times the bytes of its symbols."""
+    import tracemalloc
+
+    rng = np.random.default_rng(7)
+    docs = [rng.integers(0, 90, 60_000).astype(np.int16), *[rng.integers(0, 90, 5).astype(np.int16) for _ in range(1500)]]
+    p = gru.initial(np.ones(gru.SYMBOLS))
+    tracemalloc.start()
+    got = gru.score(docs, p, 99)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert np.isfinite(got).all() and peak < 60e6  # rows times the longest in bytes: 180e6 in the symbols' two bytes alone
+
+
 def test_gru_gradient_and_distribution():
     rng = np.random.default_rng(3)
     p = {k: v.astype(np.float64) for k, v in gru.initial(rng.integers(1, 50, gru.SYMBOLS).astype(float)).items()}
@@ -295,7 +323,7 @@ def test_gru_gradient_and_distribution():
     inp[2, 1] = 7
     h = np.zeros((3, gru.HIDDEN))
     loss, grads, _ = gru.window(inp, out, h, p, 7)
-    for name, at in (("u", (3, 5)), ("w", (2, 30)), ("embed", (int(inp[1, 0]), 4)), ("c", (50,)), ("b", (2,)), ("class_w", (3, 1)), ("place_w", (0, 2, 5)), ("place_b", (1, 3))):
+    for name, at in (("u", (3, 5)), ("w", (2, 30)), ("embed", (int(inp[1, 0]), 4)), ("c", (2 * gru.HIDDEN + 2,)), ("b", (2,)), ("class_w", (3, 1)), ("place_w", (0, 2, 5)), ("place_b", (1, 3))):
         old = p[name][at]
         p[name][at] = old + 1e-5
         up = gru.window(inp, out, h, p, 7)[0]
