@@ -232,6 +232,62 @@ def test_mix_rates_differ_by_document(docs):
     assert rows and all(len({r["rate"] for r in rows if r["source"] == s}) > 1 for s in {r["source"] for r in rows})
 
 
+def coupled_objective(theta, size, sid, band, n, want, goal_band, ridge, free, cap):
+    """The coupled dual and its gradient, densely, over every document count."""
+    a, b = theta[: len(want)], theta[len(want) :]
+    u = np.where(free[sid], size * (a[sid] + b[band]), cap)
+    rate = np.exp(np.minimum(u, cap))
+    value = (n * np.where(u < cap, rate, np.exp(cap) * (1 + u - cap)))[free[sid]].sum()
+    tok = n * size * rate
+    fixed = np.bincount(band[~free[sid]], weights=tok[~free[sid]], minlength=len(b))
+    g_a = np.where(free, np.bincount(sid, weights=tok, minlength=len(want)) - want, 0.0)
+    g_b = np.bincount(band, weights=tok, minlength=len(b)) - goal_band + ridge * b
+    return value + 0.5 * ridge @ (b * b) - want[free] @ a[free] - (goal_band - fixed) @ b, np.concatenate([g_a, g_b])
+
+
+def test_coupled_dual_equals_dense_solver(spark):
+    """The distributed Newton iterations reach the optimum that damped dense steps on all unknowns reach."""
+    rng = np.random.default_rng(8)
+    n_cells, most = 400, 3
+    sid, size, n = rng.integers(0, 5, n_cells), rng.integers(1, 3000, n_cells), rng.integers(1, 9, n_cells)
+    band = mixing.band_numbers(size)
+    have = np.bincount(sid, weights=size * n, minlength=5)
+    want = have * np.array([0.4, 1.3, 0.8, 3.0, 1.1])
+    cells = spark.createDataFrame([(int(a), int(b), int(c), int(d), 0.0) for a, b, c, d in zip(sid, size, band, n, strict=True)], "sid int, size long, band int, n long, dual double")
+    goal = [{"source_size": h, "target": w} for h, w in zip(have, want, strict=True)]
+    alpha, beta, path = mixing.balance(cells, goal, most)
+    assert path == sorted(path, reverse=True) and len(path) > 2 and np.ptp(beta) > 0
+    tokens, bent = np.bincount(band, weights=n * size, minlength=mixing.BANDS), np.bincount(band, weights=n * size * size, minlength=mixing.BANDS)
+    args = (size, sid, band, n, want, tokens * want.sum() / tokens.sum(), np.maximum(mixing.SLACK * bent, 1e-9), want < 2.99 * have, math.log(most))
+    theta = np.concatenate([alpha, beta])
+    value, grad = coupled_objective(theta, *args)
+    assert np.abs(grad).max() < 1e-5 * want.max() and value == pytest.approx(path[-1], rel=1e-9)
+    dense = np.zeros(5 + mixing.BANDS)
+    for _ in range(200):
+        v, g = coupled_objective(dense, *args)
+        hess = np.array([(coupled_objective(dense + 1e-7 * e, *args)[1] - g) / 1e-7 for e in np.eye(len(dense))])
+        step = -np.linalg.lstsq(hess + 1e-6 * np.eye(len(dense)), g, rcond=None)[0]
+        t = 1.0
+        while t > 1e-9 and not coupled_objective(dense + t * step, *args)[0] < v:
+            t /= 2
+        if t <= 1e-9:
+            break
+        dense = dense + t * step
+    rate = lambda th: np.exp(np.minimum(np.where(args[7][sid], size * (th[:5][sid] + th[5:][band]), args[8]), args[8]))
+    assert rate(theta) == pytest.approx(rate(dense), rel=1e-3, abs=1e-4)
+
+
+def test_mix_keeps_length_bands_nearer_than_sources_alone(docs):
+    """The bands' constraints act: with them the mix's length profile is nearer to the corpus's than with sources alone."""
+    def miss(rows):
+        size, copies = np.array([r["size"] for r in rows]), np.array([r["rate"] for r in rows])
+        band = mixing.band_numbers(size)
+        have, got = np.bincount(band, weights=size, minlength=mixing.BANDS), np.bincount(band, weights=size * copies, minlength=mixing.BANDS)
+        return np.abs(got / got.sum() - have / have.sum()).sum()
+
+    assert miss(mixing.mix(docs).collect()) < 0.5 * miss(mixing.mix(docs, slack=1e9).collect())
+
+
 # ---- 5 quality
 
 
