@@ -59,6 +59,35 @@ def test_fixity_root_and_edges(spark):
     assert tops[0] == tops[2] != tops[1]
 
 
+def test_fixity_of_two_tables(spark):
+    """Lost, added, damaged and shifted records of a replica that has its own offsets, and hashes of the tree's nodes by hand."""
+    make = lambda rows: fixity.records(spark.createDataFrame(rows, "page_id long, url string, html string"), "page_id", "url", "html")
+    first = [(i, f"u{i}", f"text {i}") for i in range(600)] + [(40, "u", "twin"), (None, None, "loose"), (None, None, "other loose")]
+    second = [r if r[0] != 300 else (300, "u300", "text 3OO") for r in first if r[0] != 20 and r[2] != "loose"] + [(9000, "u", "new"), (None, None, "Loose")]
+    rows = fixity.compare(make(first), make(second)).collect()
+    by = {s: sorted((r["record_id"] if r["record_id"] is not None else -1) for r in rows if r["status"] == s) for s in ("lost", "added", "corrupt", "moved", "same")}
+    assert by["lost"] == [-1, 20] and by["added"] == [-1, 9000] and by["corrupt"] == [300]
+    assert set(by["moved"]) == set(range(21, 256)) and len(by["moved"]) == 236 and sum(map(len, by.values())) == len(first) + 2
+    assert all((r["start"], r["ordinal"]) != (r["start_b"], r["ordinal_b"]) and r["digest"] == r["digest_b"] for r in rows if r["status"] == "moved")
+    equal = fixity.compare(make(first), make(first[::-1]))
+    assert {r["status"] for r in equal.collect()} == {"same"} and "FullOuter" not in equal._jdf.queryExecution().toString()
+    assert {r["status"] for r in fixity.compare(make(first[:3]), make([])).collect()} == {"lost"}
+    # Node hashes of one file against hashlib.
+    recs = make(first[:40])
+    level = [hashlib.sha256(f"{r['digest']}:{r['start']}:{r['stop']}".encode()).hexdigest() for r in sorted(recs.collect(), key=lambda r: r["ordinal"])]
+    for tree in fixity.build_tree(fixity.leaf_level(recs), 2):
+        assert [r["hash"] for r in sorted(tree.collect(), key=lambda r: r["node"])] == level
+        level = [hashlib.sha256(",".join(level[k : k + 16]).encode()).hexdigest() for k in range(0, len(level), 16)]
+
+
+def test_fixity_orders_many_equal_records(spark, monkeypatch):
+    monkeypatch.setattr(fixity, "COPIES", 7)
+    d = spark.range(200).selectExpr("CAST(3 AS LONG) AS page_id", "'u' AS url", "CASE WHEN id % 4 = 0 THEN concat('t', id) ELSE 'same' END AS html")
+    rows = sorted(fixity.records(d, "page_id", "url", "html").collect(), key=lambda r: r["ordinal"])
+    assert [r["ordinal"] for r in rows] == [r["copy"] for r in rows] == list(range(200)) and rows[0]["start"] == 0
+    assert all(a["stop"] == b["start"] and a["digest"] <= b["digest"] for a, b in itertools.pairwise(rows))
+
+
 # ---- 2 decontamination
 
 
