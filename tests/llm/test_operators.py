@@ -449,6 +449,27 @@ def test_line_rules_reject_depleted(spark):
     assert not any(got[i]["kept"] for i in range(40)) and all(got[i]["kept"] for i in range(40, 80)) and got[100]["kept"]
 
 
+def test_line_rules_equal_sql(spark, edge):
+    """Query SQL and operator agree on hosts whose documents are depleted, null hosts and ids, repeated rows and repeated lines."""
+    import duckdb
+
+    shared = ["a line that every page of this host carries in the same words again", "and another such line at the foot of the page", "All rights reserved"]
+    own = lambda i, n: " ".join(f"w{i}x{k}" for k in range(n))
+    rows = [(i, "\n".join([*shared, own(i, 2 if i < 30 else 80), shared[2].upper()]), "h" if i < 60 else None) for i in range(100)]
+    rows += [(None, f"{shared[0]}\n{own(i, 30)}", None) for i in range(30)] + [(7, rows[7][1], "h"), (None, None, "h"), (300, None, None), (301, "", "h")]
+    rows += [(r["doc_id"], r["text"], r["source"]) for r in edge.collect()]
+    d = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    documents = d.toArrow()  # noqa: F841
+    r = duckdb.sql(linefreq.OP7_SQL)
+    names = r.columns
+    want = Counter(r.fetchall())
+    got = linefreq.line_rules(d).select(*names).collect()
+    assert Counter(map(tuple, got)) == want
+    assert sum(x["n_removed_words"] > 0 and not x["kept"] and not x["base_failed"] for x in got) >= 25
+    clean = {x["doc_id"]: x for x in linefreq.without_flagged(d.withColumn("line", F.lit(1))).collect() if x["doc_id"] is not None}
+    assert clean[8]["text"] == own(8, 2) and clean[8]["n_removed_lines"] == 4 and clean[301]["text"] == "" and clean[300]["text"] is None
+
+
 def test_line_spread(spark, edge, nothing):
     line = "the same long line stands on many sites"
     rows = [(i, f"{line.upper() if i % 2 else line}\nown text of document number {i} only", f"s{i}") for i in range(12)]
@@ -497,6 +518,28 @@ def test_licences_equal_brute_force(docs, edge, nothing):
         assert name in [h[2] for h in scanner.hits("Intro words here\n" + text.replace(". ", ".\n") + "\nMore text")]
 
 
+def test_licences_over_all_runs(docs):
+    """Every run of lines of any length against every template, one word a line included: recall of the best value is 1."""
+    scanner = licences.Scanner(licences.TEMPLATES)
+    ws = licences.TEMPLATES["MIT"].split()
+    texts = [licences.TEMPLATES["MIT-permission"].replace(" ", "\n"), "intro\n\n" + "\n".join(" ".join(ws[i : i + 9]) for i in range(0, len(ws), 9)) + "\nMIT"]
+    texts += [t for t in sorted((r["text"] for r in docs.collect()), key=len) if "icen" in t and t.count("\n") < 40][:40]
+    for text in texts:
+        lines, best = [licences.normal_words(x) for x in text.split("\n")], Counter()
+        for i in range(len(lines)):
+            run = []
+            for j in range(i, len(lines)):
+                run = run + lines[j]
+                if lines[i] and lines[j]:
+                    have = licences.bigrams(run)
+                    for name, t in scanner.templates.items():
+                        best[name] = max(best[name], licences.dice(have, t))
+        want = max(best.values(), default=0.0)
+        got = scanner.hits(text)
+        assert max((h[3] for h in got), default=0.0) == pytest.approx(want if want >= licences.THRESHOLD else 0.0)
+    assert scanner.hits(texts[0])[0][2:] == ("MIT-permission", pytest.approx(1.0)) and "MIT" in [h[2] for h in scanner.hits(texts[1])]
+
+
 # ---- 9 near duplicates
 
 
