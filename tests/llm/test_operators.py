@@ -173,7 +173,7 @@ def test_field_gradient():
     rng = np.random.default_rng(2)
     f = secrets.Field()
     f.emit, f.move = rng.normal(size=f.emit.shape) * 0.3, rng.normal(size=(3, 3)) * 0.3
-    feats, y = rng.integers(0, secrets.N_FEATURES, (4, 3, 11)), np.array([[0, 1, 2], [2, 0, 1], [2, 2, 2], [0, 0, 2]])
+    feats, y = rng.integers(0, secrets.N_FEATURES, (4, 3, 14)), np.array([[0, 1, 2], [2, 0, 1], [2, 2, 2], [0, 0, 2]])
 
     def loglik():
         s, m, total = f.scores(feats), f.moves(), 0.0
@@ -193,6 +193,45 @@ def test_field_gradient():
         assert abs((up - down) / 2e-5 - g[at]) < 1e-4
 
 
+def test_field_gradient_with_padding():
+    """Padding changes nothing: the gradient of lines padded together is the sum of theirs alone."""
+    rng = np.random.default_rng(9)
+    f = secrets.Field()
+    f.emit, f.move = rng.normal(size=f.emit.shape) * 0.3, rng.normal(size=(3, 3)) * 0.3
+    feats, y, last = rng.integers(0, secrets.N_FEATURES, (3, 5, 14)), np.array([[0, 1, 1, 2, 2], [2, 0, 1, 0, 2], [0, 2, 2, 2, 2]]), np.array([3, 4, 0])
+    parts = [f._gradient(feats[k : k + 1, : n + 1], y[k : k + 1, : n + 1]) for k, n in enumerate(last)]
+    got = f._gradient(feats, y, last)
+    for j in range(2):
+        assert got[j] == pytest.approx(sum(p[j] for p in parts), abs=1e-9)
+
+
+def test_field_decodes_lines_and_finds_forms_it_never_saw(spark):
+    """Whole lines are decoded, transitions change tags, and secrets of withheld forms in unseen lines are found and little else."""
+    d = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    field = secrets.fit(d)
+    import random
+
+    rng, lines = random.Random(5), []
+    for r in spark.read.parquet("/root/testdata/sf0.1/documents.parquet").where("doc_id >= 5000 AND doc_id < 5400").collect():
+        lines += [x for x in (r["text"] or "").split("\n") if 5 < x.count(" ") < 60][:1]
+    hit = found = wanted = changed = 0
+    lengths = []
+    for line in lines:
+        text, [(a, b)] = secrets.planted(line, rng, secrets.HELD)
+        spans = [s for s in field.spans(text) if not any(x[1] < s[2] and s[1] < x[2] for x in secrets.base_spans(text))]
+        base = any(x[1] < b and a < x[2] for x in secrets.base_spans(text))
+        if not base:
+            wanted, hit = wanted + 1, hit + any(s[1] < b and a < s[2] for s in spans)
+            found += len(spans)
+        for _, feats in secrets.segments(text):
+            lengths.append(len(feats))
+            alone = field.scores(np.array(feats)).argmax(axis=1).tolist()
+            changed += alone != field.decode(feats)
+    print("recall", hit / wanted, "precision", hit / max(found, 1), "of", wanted, "lines changed by transitions", changed, "median length", sorted(lengths)[len(lengths) // 2])
+    assert wanted > 200 and hit >= 0.8 * wanted and hit >= 0.8 * found
+    assert sorted(lengths)[len(lengths) // 2] > 5 and changed > 0
+
+
 # ---- 4 mixing
 
 
