@@ -44,8 +44,12 @@ FAN, LEAF = 8, 8
 
 
 def fingerprint(text: str | None) -> int:
-    """The SimHash of one text (the plain form of what ``fingerprints`` does in batches)."""
-    h = shingle_hashes(text)
+    """The SimHash of one text."""
+    return simhash(shingle_hashes(text))
+
+
+def simhash(h: np.ndarray) -> int:
+    """Each bit is the majority of the hashes' bits."""
     if not len(h):
         return 0
     ones = np.unpackbits(h.byteswap().view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)

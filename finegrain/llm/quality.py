@@ -2,27 +2,33 @@
 
 Each unit (a frequent word, or the shape of any other word) has a sparse random index
 vector; its word vector is the sum of the index vectors of its neighbours, normalised.
-A document is the mean of its units' vectors with four ratios of the text, and a two-layer
-network gives the probability of label 1, calibrated by one temperature on rows that the
-network was not fitted to.
+Vocabulary and word vectors come from all documents: words are counted by an aggregate, and
+every task sums the neighbours' index vectors of its texts to one row a unit, which a second
+aggregate adds up.  A document is the mean of its units' vectors with four ratios of the
+text, and a two-layer network gives the probability of label 1, calibrated by one
+temperature on rows that the network was not fitted to.
 
-The model is fitted on at most TRAIN_ROWS labelled rows (the smallest hashes of doc_id), of
-folds other than 0; scores cover every whole text.  Labels, lang, source and doc_id are
-never inputs of a score.
+The network is fitted on at most TRAIN_ROWS labelled rows (the smallest hashes of doc_id), of
+folds other than 0, of which only the pooled vectors reach the driver; scores cover every
+whole text.  Labels, lang, source and doc_id are never inputs of a score.
 
 Defined cases: null counts as the empty text, whose vector is zero and which is scored
-like any other; null ids fall in fold 0; rows with a null label are not learnt from;
-with no labelled rows every score is 0.5; extra columns are dropped on entry.
+like any other; null ids fall in fold 0; rows with a null label are not learnt from; of
+repeated ids the smallest label and the text with the smallest hash count; with no labelled
+rows every score is 0.5, with labels of one kind it is that label; ids that are no whole
+numbers are an error; extra columns are dropped on entry.
 """
 
 from __future__ import annotations
 
 import re
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -30,6 +36,8 @@ from finegrain.llm.common import fold, table
 
 TRAIN_ROWS, DIM, NONZERO, SPAN, VOCABULARY, SHAPES, HIDDEN = 4000, 48, 4, 2, 8192, 1024, 24
 CUT = 0.3
+#: A frequent word occurs so often at least; tokens whose neighbours a task counts at once.
+LEAST, CHUNK = 5, 1_000_000
 #: Distinct words whose unit a worker remembers before it starts anew.
 REMEMBERED = 400_000
 
@@ -48,26 +56,30 @@ def shape(word: str, table_: _Shape = _Shape()) -> str:  # noqa: B008
     return _RUN.sub(r"\1", word.translate(table_))
 
 
+def word_key(word: str) -> int:
+    v = xxhash.xxh64_intdigest(word.encode("utf-8", "surrogatepass"), 5)
+    return v - (1 << 64) if v >= 1 << 63 else v
+
+
 class Units(dict):
-    """word -> unit number; a dictionary that fills itself."""
+    """word -> unit number; a dictionary that fills itself.  ``frequent`` are the keys of the frequent words."""
 
-    def __init__(self, frequent: list[str]):
-        super().__init__((w, i) for i, w in enumerate(frequent))
-        self.frequent = frequent
+    def __init__(self, frequent: list[int]):
+        super().__init__()
+        self.rows = {k: i for i, k in enumerate(frequent)}
 
     def __missing__(self, word: str) -> int:
         if len(self) > REMEMBERED:
             self.clear()
-            self.update((w, i) for i, w in enumerate(self.frequent))
-        self[word] = out = len(self.frequent) + hash_of(shape(word)) % SHAPES
+        out = self.rows.get(word_key(word), -1)
+        if out < 0:
+            out = len(self.rows) + hash_of(shape(word)) % SHAPES
+        self[word] = out
         return out
 
 
 def hash_of(s: str) -> int:
-    h = 2166136261
-    for b in s.encode("utf-8", "surrogatepass")[:64]:
-        h = (h ^ b) * 16777619 & 0xFFFFFFFF
-    return h
+    return zlib.crc32(s.encode("utf-8", "surrogatepass"))
 
 
 def pooled(text: str | None, units: Units, vectors: np.ndarray) -> np.ndarray:
@@ -86,18 +98,67 @@ def pooled(text: str | None, units: Units, vectors: np.ndarray) -> np.ndarray:
     return out
 
 
-def random_index(texts: list[str], units: Units, dim: int = DIM, span: int = SPAN, seed: int = 5) -> np.ndarray:
-    """Word vectors: sums of the neighbours' sparse ternary index vectors, scaled to unit length."""
-    rng, size = np.random.default_rng(seed), len(units.frequent) + SHAPES
-    index = np.zeros((size, dim), dtype=np.float32)
-    spots = np.argsort(rng.random((size, dim)), axis=1)[:, :NONZERO]
-    np.put_along_axis(index, spots, rng.choice(np.float32([-1, 1]), (size, NONZERO)), axis=1)
-    sums = 0.5 * index
-    for t in texts:
-        ids = np.fromiter((units[w] for w in t.split()), dtype=np.int64)
-        for d in range(1, span + 1):
-            np.add.at(sums, ids[d:], index[ids[:-d]])
-            np.add.at(sums, ids[:-d], index[ids[d:]])
+def index_vectors(units: int, dim: int = DIM, seed: int = 5) -> tuple[np.ndarray, np.ndarray]:
+    """Of each unit: the places of its NONZERO entries, and their signs."""
+    rng = np.random.default_rng(seed)
+    spots = np.argsort(rng.random((units, dim)), axis=1)[:, :NONZERO]
+    return spots, rng.choice(np.array([-1, 1]), (units, NONZERO))
+
+
+def neighbour_sums(flat: np.ndarray, units: int, dim: int = DIM, span: int = SPAN) -> np.ndarray:
+    """(units, dim): for each unit the summed index vectors of its neighbours in ``flat``, whose number ``units`` separates texts."""
+    spots, signs = index_vectors(units, dim)
+    # A negative and a positive counter for each place, and one that separators fall into.
+    code = np.vstack([2 * spots + (signs > 0), np.full((1, NONZERO), 2 * dim)])
+    width, total = 2 * dim + 1, np.zeros((units + 1) * (2 * dim + 1), dtype=np.int64)
+    for d in range(1, span + 1):
+        for here, there in ((flat[d:], flat[:-d]), (flat[:-d], flat[d:])):
+            for k in range(NONZERO):
+                total += np.bincount(here * width + code[there, k], minlength=len(total))
+    both = total.reshape(units + 1, width)[:units, : 2 * dim].reshape(units, dim, 2)
+    return both[:, :, 1] - both[:, :, 0]
+
+
+def vocabulary(docs: DataFrame, most: int = VOCABULARY) -> list[int]:
+    """Keys of the most frequent words of all documents, at most ``most``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            found: Counter = Counter()
+            for t in b.column("text"):
+                found.update((t.as_py() or "").split())
+            yield pa.RecordBatch.from_arrays([pa.array([word_key(w) for w in found], pa.int64()), pa.array(list(found.values()), pa.int64())], names=["h", "c"])
+
+    counts = docs.select("text").mapInArrow(run, "h long, c long").groupBy("h").agg(F.sum("c").alias("c")).where(F.col("c") >= LEAST)
+    return [r["h"] for r in counts.orderBy(F.desc("c"), "h").limit(most).collect()]
+
+
+def word_vectors(docs: DataFrame, frequent: list[int]) -> np.ndarray:
+    """Vectors of all units from the neighbours in all documents, scaled to unit length."""
+    size, names = len(frequent) + SHAPES, [f"s{k}" for k in range(DIM)]
+    shared = docs.sparkSession.sparkContext.broadcast(frequent)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        units, total, held, n, gap = Units(shared.value), np.zeros((size, DIM), dtype=np.int64), [], 0, np.full(SPAN, size)
+        for b in batches:
+            for t in b.column("text"):
+                ws = (t.as_py() or "").split()
+                held += [np.fromiter(map(units.__getitem__, ws), dtype=np.int64, count=len(ws)), gap]
+                n += len(ws)
+                if n >= CHUNK:
+                    total += neighbour_sums(np.concatenate(held), size)
+                    held, n = [], 0
+        if n:
+            total += neighbour_sums(np.concatenate(held), size)
+        used = np.flatnonzero(total.any(axis=1))
+        yield pa.RecordBatch.from_arrays([pa.array(used), *[pa.array(total[used, k]) for k in range(DIM)]], names=["unit", *names])
+
+    parts = docs.select("text").mapInArrow(run, "unit long, " + ", ".join(f"{x} long" for x in names))
+    spots, signs = index_vectors(size)
+    sums = np.zeros((size, DIM))
+    np.put_along_axis(sums, spots, 0.5 * signs, axis=1)
+    for r in parts.groupBy("unit").agg(*[F.sum(x).alias(x) for x in names]).collect():  # one row a unit
+        sums[r["unit"]] += np.array(r[1:], dtype=float)
     norm = np.linalg.norm(sums, axis=1, keepdims=True)
     return (sums / np.where(norm > 0, norm, 1)).astype(np.float32)
 
@@ -140,31 +201,44 @@ class Network:
 
 
 class Model:
-    def __init__(self, texts: list[str], labels: list[int]):
-        counts = Counter(w for t in texts for w in t.split())
-        self.frequent = [w for w, c in sorted(counts.items(), key=lambda x: (-x[1], x[0]))[:VOCABULARY] if c >= 5]
-        units = Units(self.frequent)
-        self.vectors = random_index(texts, units)
-        x = np.array([pooled(t, units, self.vectors) for t in texts])
-        self.network = Network(x, np.array(labels)) if len(set(labels)) == 2 else None
-        self.constant = 0.5 if not labels else float(labels[0])
-
-    def __getstate__(self) -> dict:
-        return self.__dict__
+    """What a worker needs to score texts."""
+
+    def __init__(self, frequent: list[int], vectors: np.ndarray):
+        self.frequent, self.vectors, self.network, self.constant = frequent, vectors, None, 0.5
+
+    def learn(self, x: np.ndarray, y: list[int]) -> Model:
+        self.network = Network(x, np.array(y)) if len(set(y)) == 2 else None
+        self.constant = float(y[0]) if y else 0.5
+        return self
+
+    def pooled(self, texts: list[str | None], units: Units) -> np.ndarray:
+        return np.array([pooled(t, units, self.vectors) for t in texts])
 
     def scores(self, texts: list[str | None], units: Units) -> np.ndarray:
         if self.network is None or not texts:
             return np.full(len(texts), self.constant)
-        return self.network.score(np.array([pooled(t, units, self.vectors) for t in texts]))
+        return self.network.score(self.pooled(texts, units))
 
 
 def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", rows: int = TRAIN_ROWS) -> Model:
-    """Learn from at most ``rows`` labelled rows of folds 1 to 4; only those texts reach the driver."""
-    known = labels.where(F.col(label).isNotNull() & (fold("doc_id") != 0)).select(F.col("doc_id").alias("k"), F.col(label).cast("int").alias("y"))
-    known = known.orderBy(F.xxhash64("k"), "k", "y").limit(rows).dropDuplicates(["k"])
-    got = docs.select("doc_id", "text").join(F.broadcast(known), F.col("doc_id") == F.col("k")).select("doc_id", "y", F.coalesce("text", F.lit("")).alias("text"))
-    got = sorted(got.dropDuplicates(["doc_id"]).collect(), key=lambda r: r[0])
-    return Model([r["text"] for r in got], [r["y"] for r in got])
+    """Word vectors from all documents; the network learns from at most ``rows`` labelled rows of folds 1 to 4."""
+    frequent = vocabulary(docs)
+    model = Model(frequent, word_vectors(docs, frequent))
+    known = labels.where(F.col(label).isNotNull() & (fold("doc_id") != 0)).groupBy(F.col("doc_id").alias("k")).agg(F.min(F.col(label).cast("int")).alias("y"))
+    known = known.orderBy(F.xxhash64("k"), "k").limit(rows)
+    got = docs.select("doc_id", "text").join(F.broadcast(known), F.col("doc_id") == F.col("k")).select("k", "y", F.xxhash64("text").alias("text_key"), "text")
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        units = Units(shared.value.frequent)
+        for b in batches:
+            x = shared.value.pooled([t.as_py() for t in b.column("text")], units)
+            yield pa.RecordBatch.from_arrays([b.column("k"), b.column("y"), b.column("text_key"), pa.array(list(x), pa.list_(pa.float64()))], names=["k", "y", "text_key", "x"])
+
+    kind = got.schema["k"].dataType.simpleString()
+    each = got.mapInArrow(run, f"k {kind}, y int, text_key long, x array<double>")
+    each = sorted(each.groupBy("k").agg(F.min("y").alias("y"), F.min_by("x", "text_key").alias("x")).collect(), key=lambda r: r["k"])  # at most ``rows``
+    return model.learn(np.array([r["x"] for r in each]), [r["y"] for r in each])
 
 
 def classify(docs: DataFrame, model: Model) -> DataFrame:

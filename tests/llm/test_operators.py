@@ -369,6 +369,42 @@ def test_quality_held_out(spark):
     assert sum(a == b for a, b in test) >= 0.95 * len(test)
 
 
+def test_word_vectors_come_from_all_documents(spark, docs):
+    """Counts and neighbour sums equal plain loops over every text, whatever the partitions; the vectors follow."""
+    frequent = quality.vocabulary(docs)
+    counts = Counter(w for r in docs.collect() for w in r["text"].split())
+    want = sorted(((quality.word_key(w), c) for w, c in counts.items() if c >= quality.LEAST), key=lambda x: (-x[1], x[0]))[: quality.VOCABULARY]
+    assert frequent == [k for k, _ in want] == quality.vocabulary(docs.repartition(7))
+    units, size = quality.Units(frequent), len(frequent) + quality.SHAPES
+    spots, signs = quality.index_vectors(size)
+    index = np.zeros((size, quality.DIM))
+    np.put_along_axis(index, spots, signs.astype(float), axis=1)
+    sums = 0.5 * index
+    for r in docs.collect():
+        ids = [units[w] for w in r["text"].split()]
+        for i, a in enumerate(ids):
+            for j in range(max(0, i - 2), min(len(ids), i + 3)):
+                if i != j:
+                    sums[a] += index[ids[j]]
+    norm = np.linalg.norm(sums, axis=1, keepdims=True)
+    got = quality.word_vectors(docs.repartition(5), frequent)
+    assert got == pytest.approx(sums / np.where(norm > 0, norm, 1), abs=1e-5)
+
+
+def test_quality_ranks_held_out_documents(spark):
+    """Most labels are 1, so rank and calibration are held as well: area under the curve and log loss against the base rate's."""
+    d, y = spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
+    truth = {r["doc_id"]: r["quality"] for r in y.collect()}
+    test = [(r["score"], truth[r["doc_id"]]) for r in quality.classify(d, quality.fit(d, y)).collect() if r["held_out"] and r["doc_id"] in truth]
+    ones, zeros = [s for s, t in test if t], [s for s, t in test if not t]
+    area = sum((a > b) + 0.5 * (a == b) for a in ones for b in zeros) / (len(ones) * len(zeros))
+    loss = -np.mean([math.log(max(s if t else 1 - s, 1e-9)) for s, t in test])
+    rate = len(ones) / len(test)
+    base = -(rate * math.log(rate) + (1 - rate) * math.log(1 - rate))
+    print("area", area, "log loss", loss, "base", base)
+    assert area > 0.97 and loss < 0.5 * base
+
+
 def test_quality_edges(spark, docs, edge, nothing):
     y = spark.read.parquet(f"{SF}/labels.parquet")
     model = quality.fit(docs, y)

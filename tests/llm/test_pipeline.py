@@ -8,7 +8,7 @@ import corpus_pipeline
 from pyspark.sql import functions as F
 
 import __spark_entry__
-from finegrain.llm import decontaminate, mixing, nearcopies, neardup, quality
+from finegrain.llm import decontaminate, mixing, nearcopies, quality
 
 SF = "/root/testdata/sf0.001"
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
@@ -27,8 +27,13 @@ def test_stages(spark, docs):
         elif name == "lines":
             assert set(now) == set(was) and after.columns == COLUMNS
         elif name == "near_copies":
-            ids = {r["doc_id"]: r["component_id"] for r in neardup.near_duplicates(before).collect()}
-            assert set(now) == set(ids.values()) and after.columns == COLUMNS
+            # The rule of stages: five words and similarity 0.8 (operator 9's query has its own distance).
+            sets, first = {i: brute_sets(r["text"]) for i, r in was.items()}, {}
+            for i in sorted(was):
+                same = [j for j in sorted(was) if sets[j] == sets[i] or len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+                groups = {first.get(j, j) for j in same}
+                first = {k: min(groups) if v in groups else v for k, v in {**first, **{j: min(groups) for j in same}}.items()}
+            assert set(now) == {first[i] for i in was} and after.columns == COLUMNS and len(now) < len(was)
         elif name == "benchmark":
             bad = {r["doc_id"] for r in decontaminate.contamination(before, bench).collect() if r["contaminated"]}
             assert set(now) == set(was) - bad and bad and after.columns == COLUMNS
