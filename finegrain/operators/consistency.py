@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from finegrain.kernels import consistency as kernel
+from finegrain.operators.layouts import bin_width, in_bins
 from finegrain.sources.checkpoint import stash
 
 
@@ -23,9 +24,12 @@ def merge_duplicates(reports: DataFrame) -> DataFrame:
 
 def conflict_candidates(reports: DataFrame) -> DataFrame:
     """Pairs of nested reports whose sums contradict x >= 0: the inner sum is larger than the outer."""
-    a, b = reports.alias("a"), reports.alias("b")
+    width = bin_width(reports)
+    # The outer report is in every bin that it touches, the inner one in that of its start: a pair meets once.
+    a = in_bins(reports, width).alias("a")
+    b = reports.where("end_tick > start_tick").withColumn("bin", F.floor(F.col("start_tick") / width)).alias("b")
     inside = (F.col("a.start_tick") <= F.col("b.start_tick")) & (F.col("b.end_tick") <= F.col("a.end_tick")) & (F.col("a.report_id") != F.col("b.report_id"))
-    return a.join(b, (F.col("a.entity") == F.col("b.entity")) & inside & (F.col("b.y") > F.col("a.y"))).select(F.col("a.entity").alias("entity"), F.col("a.report_id").alias("outer_id"), F.col("b.report_id").alias("inner_id"))
+    return a.join(b, (F.col("a.entity") == F.col("b.entity")) & (F.col("a.bin") == F.col("b.bin")) & inside & (F.col("b.y") > F.col("a.y"))).select(F.col("a.entity").alias("entity"), F.col("a.report_id").alias("outer_id"), F.col("b.report_id").alias("inner_id"))
 
 
 def boundary_graph(reports: DataFrame) -> DataFrame:

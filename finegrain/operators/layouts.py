@@ -42,15 +42,15 @@ def random_layout(spark: SparkSession, n: int, ms: list[int], rd_lo: int = 2, rd
 def aggregate_reports(series: DataFrame, layout: DataFrame, impl: str = "prefix") -> DataFrame:
     """(entity, layout_id, report_id, start_tick, end_tick, y).
 
-    prefix: one window sum and two equi-joins, O(N + M); range: ticks and reports meet in
+    prefix: one window sum over ticks and report bounds and two equi-joins, O(N + M), ticks that a
+    series does not have count as zero and a report without any as 0; range: ticks and reports meet in
     bins; nested: the plain condition, the reference; array: slices of packed sequences.
     """
     keys = ["entity", "layout_id", "report_id", "start_tick", "end_tick"]
     lay = layout.select("layout_id", "report_id", "start_tick", "end_tick")
     if impl == "prefix":
-        p = prefix_sums(series)
-        entities = series.select("entity").distinct()
-        want = entities.crossJoin(lay)
+        want = series.select("entity").distinct().crossJoin(lay)
+        p = sums_before(series, lay)
         lo, hi = p.select("entity", F.col("tick").alias("start_tick"), F.col("p").alias("lo")), p.select("entity", F.col("tick").alias("end_tick"), F.col("p").alias("hi"))
         got = want.join(hi, ["entity", "end_tick"], "left").join(lo, ["entity", "start_tick"], "left")
         return got.select(*keys, (F.col("hi") - F.col("lo")).alias("y"))
@@ -61,12 +61,33 @@ def aggregate_reports(series: DataFrame, layout: DataFrame, impl: str = "prefix"
     if impl == "nested":
         hit = F.broadcast(lay).join(series, (F.col("tick") >= F.col("start_tick")) & (F.col("tick") < F.col("end_tick")))
     else:
-        width = 16
-        bins = lay.withColumn("bin", F.explode(F.sequence(F.floor(F.col("start_tick") / width), F.floor((F.col("end_tick") - 1) / width))))
-        hit = series.withColumn("bin", F.floor(F.col("tick") / width)).join(bins, "bin").where((F.col("tick") >= F.col("start_tick")) & (F.col("tick") < F.col("end_tick")))
+        width = bin_width(lay)
+        hit = series.withColumn("bin", F.floor(F.col("tick") / width)).join(in_bins(lay, width), "bin").where((F.col("tick") >= F.col("start_tick")) & (F.col("tick") < F.col("end_tick")))
     return hit.groupBy(*keys).agg(F.sum("value").alias("y"))
 
 
+def bin_width(layout: DataFrame, least: int = 16) -> int:
+    """A width near the mean duration, so that a report is in few bins whatever its length."""
+    mean = layout.agg(F.avg(F.col("end_tick") - F.col("start_tick"))).first()[0]
+    return max(least, int(mean or 0))
+
+
+def in_bins(layout: DataFrame, width: int) -> DataFrame:
+    """Each report once for every bin of ``width`` ticks that it touches; empty runs in none."""
+    spans = F.sequence(F.floor(F.col("start_tick") / width), F.floor((F.col("end_tick") - 1) / width))
+    return layout.where("end_tick > start_tick").withColumn("bin", F.explode(spans))
+
+
+def sums_before(series: DataFrame, layout: DataFrame) -> DataFrame:
+    """(entity, tick, p): the sum of all ticks before ``tick``, for the bounds of the layout's reports, holes or not."""
+    bounds = layout.select(F.col("start_tick").alias("tick")).union(layout.select("end_tick")).distinct()
+    asked = series.select("entity").distinct().crossJoin(bounds).select("entity", "tick", F.lit(1).alias("asked"), F.lit(None).cast("double").alias("value"))
+    known = series.select("entity", (F.col("tick") + 1).cast("int").alias("tick"), F.lit(0).alias("asked"), F.col("value").cast("double").alias("value"))
+    run = Window.partitionBy("entity").orderBy("tick", "asked").rowsBetween(Window.unboundedPreceding, 0)
+    p = known.unionByName(asked).withColumn("p", F.coalesce(F.sum("value").over(run), F.lit(0.0)))
+    return p.where("asked = 1").select("entity", "tick", "p")
+
+
 def prefix_sums(series: DataFrame) -> DataFrame:
     """(entity, tick, p): the sum of all ticks before ``tick``, for ticks 0..n."""
     run = Window.partitionBy("entity").orderBy("tick").rowsBetween(Window.unboundedPreceding, 0)
@@ -102,14 +123,20 @@ def coverage(layout: DataFrame, n: int) -> DataFrame:
     return per.select("layout_id", "tick", F.sum("d").over(run).alias("cover")).where(F.col("tick") < n)
 
 
+def _by_cover(series: DataFrame, layout: DataFrame, how: str) -> DataFrame:
+    """Ticks and reports meet in bins, so the join has a key to be dealt by."""
+    width = bin_width(layout)
+    lay = in_bins(layout.select("start_tick", "end_tick").distinct(), width)
+    on = (F.floor(series["tick"] / width) == lay["bin"]) & (series["tick"] >= lay["start_tick"]) & (series["tick"] < lay["end_tick"])
+    return series.join(lay, on, how)
+
+
 def covered_ticks(series: DataFrame, layout: DataFrame) -> DataFrame:
-    on = (series["tick"] >= layout["start_tick"]) & (series["tick"] < layout["end_tick"])
-    return series.join(F.broadcast(layout), on, "left_semi")
+    return _by_cover(series, layout, "left_semi")
 
 
 def gap_ticks(series: DataFrame, layout: DataFrame) -> DataFrame:
-    on = (series["tick"] >= layout["start_tick"]) & (series["tick"] < layout["end_tick"])
-    return series.join(F.broadcast(layout), on, "left_anti")
+    return _by_cover(series, layout, "left_anti")
 
 
 def gap_runs(layout: DataFrame, n: int) -> DataFrame:
@@ -120,9 +147,10 @@ def gap_runs(layout: DataFrame, n: int) -> DataFrame:
     return ends.select("layout_id", far.alias("gap_start"), F.col("start_tick").alias("gap_end")).where("gap_end > gap_start")
 
 
-def overlap_pairs(layout: DataFrame, width: int = 16) -> DataFrame:
+def overlap_pairs(layout: DataFrame, width: int | None = None) -> DataFrame:
     """(layout_id, a, b, overlap) for overlapping report pairs, met in bins; the lowest common bin keeps a pair once."""
-    b = layout.select("layout_id", "report_id", "start_tick", "end_tick", F.explode(F.sequence(F.floor(F.col("start_tick") / width), F.floor((F.col("end_tick") - 1) / width))).alias("bin"))
+    width = width or bin_width(layout)
+    b = in_bins(layout.select("layout_id", "report_id", "start_tick", "end_tick"), width)
     x, y = b.alias("x"), b.alias("y")
     on = (F.col("x.layout_id") == F.col("y.layout_id")) & (F.col("x.bin") == F.col("y.bin")) & (F.col("x.report_id") < F.col("y.report_id"))
     met = x.join(y, on).where(C.overlaps(F.col("x.start_tick"), F.col("x.end_tick"), F.col("y.start_tick"), F.col("y.end_tick")))
@@ -132,17 +160,24 @@ def overlap_pairs(layout: DataFrame, width: int = 16) -> DataFrame:
 
 
 def gram_band(layout: DataFrame, half: int) -> DataFrame:
-    """(layout_id, i, d, v): number of reports that cover i and i + d, for lags 0..half."""
+    """(layout_id, i, d, v): number of reports that cover i and i + d, for lags 0..half.
+
+    Two bounds for each report and lag, a running sum over the bounds of a (layout, lag), and the
+    runs between them spread out: the work is the output's size.
+    """
     t = layout.where("end_tick > start_tick").select("layout_id", "start_tick", "end_tick", F.explode(F.sequence(F.lit(0), F.lit(half))).alias("d"))
     t = t.where(F.col("start_tick") + F.col("d") < F.col("end_tick"))
-    t = t.select("layout_id", "d", F.explode(F.expr("sequence(start_tick, end_tick - 1 - d)")).alias("i"))
-    return t.groupBy("layout_id", "i", "d").agg(F.count(F.lit(1)).cast("double").alias("v"))
+    bounds = t.select("layout_id", "d", F.col("start_tick").alias("i"), F.lit(1).alias("v")).unionByName(t.select("layout_id", "d", (F.col("end_tick") - F.col("d")).alias("i"), F.lit(-1).alias("v")))
+    bounds = bounds.groupBy("layout_id", "d", "i").agg(F.sum("v").alias("v"))
+    w = Window.partitionBy("layout_id", "d").orderBy("i")
+    runs = bounds.select("layout_id", "d", "i", F.sum("v").over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("v"), F.lead("i").over(w).alias("next")).where("v > 0")
+    return runs.select("layout_id", F.explode(F.expr("sequence(i, next - 1)")).alias("i"), "d", F.col("v").cast("double").alias("v"))
 
 
 def normal_band(layout: DataFrame, n: int, lam: float = 1.0, rho: float = 1.0) -> DataFrame:
     """(layout_id, i, d, v): rows of  O'O + 2I + (lam / rho) H'H  on and above the diagonal."""
     w = lam / rho
-    half = layout.select(F.max(F.col("end_tick") - F.col("start_tick"))).first()[0] - 1
+    half = max((layout.select(F.max(F.col("end_tick") - F.col("start_tick"))).first()[0] or 1) - 1, 0)
     axis = layout.select("layout_id").distinct().crossJoin(F.broadcast(calendar(layout.sparkSession, n)).withColumnRenamed("tick", "i"))
     ends = F.when((F.col("i") == 0) | (F.col("i") == n - 1), 1.0).otherwise(2.0)
     main = axis.select("layout_id", "i", F.lit(0).alias("d"), (2.0 + w * ends).alias("v"))
@@ -178,9 +213,9 @@ def to_reports(df: DataFrame, mapping: dict[str, str]) -> DataFrame:
 
 
 def month_reports(df: DataFrame, ts: str, unit: str, origin: str) -> DataFrame:
-    """Counts per calendar month or quarter as reports of variable duration on a day axis."""
+    """Counts per calendar month, quarter or year as reports of variable duration on a day axis."""
     first = F.date_trunc(unit, F.col(ts))
     g = df.groupBy(first.cast("date").alias("first")).agg(F.count(F.lit(1)).cast("double").alias("y"))
-    last = F.add_months("first", 1 if unit == "month" else 3)
+    last = F.add_months("first", {"month": 1, "quarter": 3, "year": 12}[unit])
     o = F.lit(origin).cast("date")
     return g.select(F.lit(unit).alias("source"), F.datediff("first", o).alias("start_tick"), F.datediff(last, o).alias("end_tick"), "y")

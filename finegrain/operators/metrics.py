@@ -22,10 +22,10 @@ def rmse(est: DataFrame, truth: DataFrame, *keys: str) -> DataFrame:
 
 
 def packed_rmse(solved: DataFrame, packed_truth: DataFrame, *keys: str) -> DataFrame:
-    """The same on packed rows: one join per entity, the sum inside the row."""
+    """The same on packed rows: one join per entity, which grows with the entities and is left to the optimizer, the sum inside the row."""
     t = packed_truth.select("entity", F.col("values").alias("truth"))
     sq = F.aggregate(F.zip_with("values", "truth", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, v: s + v)
-    return solved.join(F.broadcast(t), "entity").select("entity", *keys, "method", F.sqrt(sq / F.size("truth")).alias("rmse"))
+    return solved.join(t, "entity").select("entity", *keys, "method", F.sqrt(sq / F.size("truth")).alias("rmse"))
 
 
 def red_cells(cells: DataFrame, base: str, proposed: str, *keys: str) -> DataFrame:

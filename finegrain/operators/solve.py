@@ -20,7 +20,7 @@ from finegrain.kernels.consistency import project
 from finegrain.plans.planner import STATE_ARRAYS, TASK_BYTES, TASKS_PER_PARTITION
 
 METHODS = ("bp", "bp_nn", "bp_nns", "bp_l2", "ls_min", "ls_smooth", "ls_periodic", "uniform")
-SOLVED = "entity string, method string, values array<double>, iterations int, res_reports double, res_nonneg double, res_split double, objective double, was_conflict boolean, options map<string,double>, certificate map<string,double>"
+SOLVED = "entity string, method string, values array<double>, iterations int, res_reports double, res_nonneg double, res_split double, objective double, was_conflict boolean, rejected long, options map<string,double>, certificate map<string,double>"
 
 
 def run_method(method: str, starts, ends, n: int, y: np.ndarray, opt: dict) -> splitting.Result:
@@ -59,11 +59,16 @@ def run_method(method: str, starts, ends, n: int, y: np.ndarray, opt: dict) -> s
 
 
 def pack_reports(reports: DataFrame, n: int, *keys: str) -> DataFrame:
-    """One row per entity (and further keys) with sorted arrays; equal layouts get equal layout_id."""
-    rows = F.array_sort(F.collect_list(F.struct("start_tick", "end_tick", "y")))
-    g = reports.where(F.col("y").isNotNull()).groupBy("entity", *keys).agg(rows.alias("r"))
+    """One row per entity (and further keys) with sorted arrays; equal layouts get equal layout_id.
+
+    Reports without a sum cannot be used; ``rejected`` counts them, and an entity that has no
+    other keeps its row, with empty arrays.
+    """
+    known = F.col("y").isNotNull()
+    rows = F.array_sort(F.collect_list(F.when(known, F.struct("start_tick", "end_tick", "y"))))
+    g = reports.groupBy("entity", *keys).agg(rows.alias("r"), F.count_if(~known).alias("rejected"))
     get = lambda f: F.transform("r", lambda x: x[f])
-    g = g.select("entity", *keys, F.lit(n).alias("n"), get("start_tick").alias("starts"), get("end_tick").alias("ends"), get("y").alias("y"))
+    g = g.select("entity", *keys, "rejected", F.lit(n).alias("n"), get("start_tick").alias("starts"), get("end_tick").alias("ends"), get("y").alias("y"))
     return g.withColumn("layout_id", F.md5(F.to_json(F.struct("n", "starts", "ends"))))
 
 
@@ -78,20 +83,22 @@ def solve_packed(packed: DataFrame, n: int, methods: list[str], certify: bool =
         method, out = g["method"].iloc[0], []
         for at in np.array_split(np.arange(len(g)), max(1, round(len(g) / width))):
             part = g.iloc[at]
-            y = np.stack(part["y"].to_numpy()).T.astype(float)
-            if not len(s):
-                continue
-            res = run_method(method, s, e, n, y, opt)
-            bad = np.abs(project(s, e, y) - y).max(axis=0) > 1e-9 * (1 + np.abs(y).max(axis=0))
+            y = np.stack(part["y"].to_numpy()).T.astype(float) if len(s) else np.zeros((0, len(part)))
+            if not len(s):  # nothing is known: zero is the least answer of every method
+                none = np.zeros(len(part))
+                res = splitting.Result(np.zeros((n, len(part))), 0, none, none, none, none)
+            else:
+                res = run_method(method, s, e, n, y, opt)
+            bad = np.zeros(len(part), dtype=bool) if not len(s) else np.abs(project(s, e, y) - y).max(axis=0) > 1e-9 * (1 + np.abs(y).max(axis=0))
             cert = {}
-            if certify and method == "bp":
+            if certify and len(s) and method == "bp":
                 cert = splitting.basic_certificate(res, n, opt.get("rho", 1.0))
-            elif certify and method in ("bp_nn", "bp_nns"):
+            elif certify and len(s) and method in ("bp_nn", "bp_nns"):
                 cert = splitting.constrained_certificate(res, s, e, n, 0.0 if method == "bp_nn" else opt.get("lam", 1.0), opt.get("rho", 1.0))
             f = lambda a, k=len(part): np.broadcast_to(a, k).tolist()
             out.append(pd.DataFrame({
                 **{k: part[k].to_numpy() for k in keys}, "entity": part["entity"].to_numpy(), "method": method, "values": list(res.x.T), "iterations": res.iterations, "res_reports": f(res.res_reports), "res_nonneg": f(res.res_nonneg),
-                "res_split": f(res.res_split), "objective": f(res.objective), "was_conflict": bad, "options": [options] * len(part), "certificate": [{k: float(v[i]) for k, v in cert.items()} for i in range(len(part))],
+                "res_split": f(res.res_split), "objective": f(res.objective), "was_conflict": bad, "rejected": part["rejected"].to_numpy(), "options": [options] * len(part), "certificate": [{k: float(v[i]) for k, v in cert.items()} for i in range(len(part))],
             }))
         return pd.concat(out) if out else pd.DataFrame({c.split()[0]: [] for c in schema.split(", ")})
 
@@ -124,7 +131,7 @@ def disaggregate_rows(reports: DataFrame, n: int, method: str = "bp_nns", **opt)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
-            out = [run_method(method, np.asarray(s), np.asarray(e), n, np.asarray(y, dtype=float)[:, None], opt).x[:, 0] for s, e, y in zip(b["starts"], b["ends"], b["y"], strict=True)]
+            out = [run_method(method, np.asarray(s), np.asarray(e), n, np.asarray(y, dtype=float)[:, None], opt).x[:, 0] if len(s) else np.zeros(n) for s, e, y in zip(b["starts"], b["ends"], b["y"], strict=True)]
             yield pd.DataFrame({"entity": b["entity"], "values": out})
 
     got = packed.mapInPandas(run, "entity string, values array<double>")
@@ -134,9 +141,11 @@ def disaggregate_rows(reports: DataFrame, n: int, method: str = "bp_nns", **opt)
 def segmented(reports: DataFrame, n: int, length: int, halo: int, method: str = "bp_nns", **opt) -> DataFrame:
     """An approximation for sequences beyond one node: overlapping segments, each with its own spectrum.
 
-    A segment of ``length`` ticks is solved with ``halo`` ticks (at least the longest report) on both
-    sides, from the reports that lie inside, and only its own ticks are kept.  Never the default.
+    A segment of ``length`` ticks is solved with ``halo`` ticks on both sides (the longest report where that
+    is more), from the reports that lie inside, and only its own ticks are kept: so every report is in the
+    segments that it touches.  Never the default.
     """
+    halo = max(halo, reports.agg(F.max(F.col("end_tick") - F.col("start_tick"))).first()[0] or 0)
     seg = F.explode(F.sequence(F.lit(0), F.lit(-(-n // length) - 1)))
     lo, hi = F.greatest(F.col("seg") * length - halo, F.lit(0)), F.least((F.col("seg") + 1) * length + halo, F.lit(n))
     r = reports.withColumn("seg", seg).withColumn("lo", lo).where((F.col("start_tick") >= F.col("lo")) & (F.col("end_tick") <= hi))
@@ -148,7 +157,7 @@ def segmented(reports: DataFrame, n: int, length: int, halo: int, method: str =
 
 
 def diagnostics(solved: DataFrame) -> DataFrame:
-    return solved.select("entity", "method", "iterations", "res_reports", "res_nonneg", "res_split", "objective", "was_conflict", "options")
+    return solved.select("entity", "method", "iterations", "res_reports", "res_nonneg", "res_split", "objective", "was_conflict", "rejected", "options")
 
 
 def estimate(solved_rows: DataFrame, digits: int = 3) -> DataFrame:

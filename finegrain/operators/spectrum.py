@@ -43,8 +43,8 @@ def top_coefficients(spec: DataFrame, share: float) -> DataFrame:
 
 
 def compact(series: DataFrame, share: float, n: int) -> DataFrame:
-    """(entity, tick, value): the series from its largest coefficients only."""
-    return idct_long(top_coefficients(dct_long(series, n), share), n)
+    """(entity, tick, value): the series from its largest coefficients only, by packed rows and two FFTs an entity."""
+    return V.unpack(V.pack(series.where(F.col("tick") < n)).select("entity", V.dct_compact("values", F.lit(share)).alias("values")))
 
 
 def energy_curve(spec: DataFrame) -> DataFrame:
@@ -89,7 +89,7 @@ def lag1_corr(series: DataFrame) -> DataFrame:
 def profile(series: DataFrame, n: int) -> DataFrame:
     """(entity, lag1, energy, least): what the choice of a method looks at."""
     least = series.groupBy("entity").agg(F.min("value").alias("least"))
-    return lag1_corr(series).join(energy_fraction(dct_long(series, n)), "entity").join(least, "entity")
+    return lag1_corr(series).join(energy_fraction(spectrum(series.where(F.col("tick") < n))), "entity").join(least, "entity")
 
 
 def recommend(profile_: DataFrame, smooth: float = 0.5, compact_: float = 0.6) -> DataFrame:

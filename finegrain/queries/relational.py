@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -14,10 +11,12 @@ from finegrain.operators import layouts as L
 from finegrain.operators import spectrum as S
 from finegrain.operators import timeline as T
 from finegrain.queries import sqltext as Q
-from finegrain.queries.registry import LAYOUT, N, RANDOM_SQL, RD, REPORTS, SHIFT, daily, daily_reports, register
+from finegrain.queries.registry import LAYOUT, ORACLES, N, RANDOM_SQL, RD, REPORTS, SHIFT, daily, daily_reports, register
 from finegrain.sources import io
+from finegrain.sources.checkpoint import fresh
 
 R6 = Q.r
+_USERS = ORACLES["panel_user_daily"]
 
 
 def six(df: DataFrame, *names: str) -> DataFrame:
@@ -25,8 +24,7 @@ def six(df: DataFrame, *names: str) -> DataFrame:
 
 
 def scratch(spark: SparkSession, tag: str) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="finegrain-")
-    return f"{root.rstrip('/')}/scratch/{tag}-{uuid.uuid4().hex}"
+    return fresh(spark, "scratch", tag)
 
 
 # ---- projections, filters, predicates
@@ -156,16 +154,14 @@ def io_json_orc(spark, d):
 register("io_layout_json", "SELECT 'json' AS layout_id, i AS report_id, s AS start_tick, e AS end_tick FROM (VALUES (0, 0, 4), (1, 1, 5), (2, 3, 5)) t(i, s, e)")(lambda s, d: io.layout_from_json(s, io.layout_to_json([(0, 4), (1, 5), (3, 5)])))
 
 
-@register("io_write_series", f"SELECT entity, tick, value FROM ({Q.TYPES})")
+@register("io_write_series", f"SELECT entity, tick, CASE WHEN CAST(entity AS INTEGER) % 10 = 3 THEN value + 100 ELSE value END AS value FROM ({_USERS}) WHERE CAST(entity AS INTEGER) % 10 <> 3 OR tick < 20")
 def io_write(spark, d):
+    """A panel of many entities a bucket, some of which are written again, shorter and with other values."""
     path = scratch(spark, "series")
-    p = T.panel(spark, d, "event_type")
+    p = T.panel(spark, d, "user_daily")
     io.write_series(p, path, 4)
-    io.write_series(p.where("entity = 'click'"), path, 4)
-    back = spark.read.parquet(path)
-    only = p.where("entity = 'click'").select("entity").distinct()
-    lost = p.join(back.select("entity", "tick"), ["entity", "tick"], "left_anti")
-    return back.select("entity", "tick", "value").unionByName(lost.join(only, "entity", "left_anti").select("entity", "tick", "value"))
+    io.write_series(p.where("CAST(entity AS INT) % 10 = 3 AND tick < 20").withColumn("value", F.col("value") + 100), path, 4)
+    return spark.read.parquet(path).select("entity", "tick", "value")
 
 
 @register("io_views_sql", "SELECT CAST(sum(n) AS BIGINT) AS n FROM (SELECT count(*) AS n FROM events GROUP BY event_type)")

@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 import json
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from finegrain import schemas
+from finegrain.sources.checkpoint import exists, stash
 
 
 def load(spark: SparkSession, sf_dir: str, name: str, cols: list[str] | None = None) -> DataFrame:
@@ -36,9 +38,23 @@ def layout_to_json(rows: list[tuple[int, int]]) -> str:
     return json.dumps([{"start": a, "end": b} for a, b in rows])
 
 
-def write_series(df: DataFrame, path: str, buckets: int = 16) -> None:
-    """Parquet partitioned by a hash bucket of the entity; a rewrite replaces only the buckets that it has."""
+def write_series(df: DataFrame, path: str, buckets: int = 16, keys: tuple[str, ...] = ("entity",)) -> None:
+    """Parquet partitioned by a hash bucket of the entity; a rewrite replaces the stored rows of its keys and keeps all others.
+
+    Stored rows of the buckets that it touches are read, those with a key of ``df`` left out, and the
+    buckets written anew; other buckets are not read.  Writing the same rows twice changes nothing.
+    """
+    spark = df.sparkSession
     out = df.withColumn("bucket", F.pmod(F.xxhash64("entity"), F.lit(buckets)).cast("int"))
+    if exists(spark, path):
+        out = stash(out, "series-new")
+        old = spark.read.schema(out.schema).parquet(path)
+        touched = F.broadcast(out.select("bucket").distinct())  # at most ``buckets`` rows
+        names = {k: f"new_{k}" for k in keys}
+        new = out.select(*[F.col(k).alias(v) for k, v in names.items()]).distinct()
+        same = reduce(lambda a, b: a & b, [F.col(k).eqNullSafe(F.col(v)) for k, v in names.items()])
+        # Written before the overwrite, which must not delete what it reads.
+        out = stash(old.join(touched, "bucket", "left_semi").join(new, same, "left_anti").select(*out.columns).unionByName(out), "series-merged")
     out.repartition("bucket").sortWithinPartitions("entity", "tick").write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("bucket").parquet(path)
 
 

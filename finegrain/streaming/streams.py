@@ -6,10 +6,13 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+from pyspark.sql.types import IntegerType, StructField, StructType
+
+from finegrain.sources.checkpoint import exists, fresh
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -56,10 +59,11 @@ def dedupe_events(events: DataFrame, delay: str = "1 day") -> DataFrame:
     return with_lateness(events, delay).dropDuplicatesWithinWatermark(["event_id"])
 
 
-def stream_with_layout(events: DataFrame, layout: DataFrame, origin: str) -> DataFrame:
-    """Each event with the static reports that cover its tick; a regular layout is small and broadcast by the optimizer."""
-    e = events.withColumn("tick", F.datediff("ts", F.lit(origin).cast("date")))
-    return e.join(layout, (F.col("tick") >= F.col("start_tick")) & (F.col("tick") < F.col("end_tick"))).groupBy("report_id").agg(F.count(F.lit(1)).alias("y"))
+def stream_with_layout(events: DataFrame, layout: DataFrame, origin: str, width: int = 16) -> DataFrame:
+    """Each event with the static reports that cover its tick; both meet in bins of ``width`` ticks, so the join has a key."""
+    e = events.withColumn("tick", F.datediff("ts", F.lit(origin).cast("date"))).withColumn("bin", F.floor(F.col("tick") / width))
+    layout = layout.select("report_id", "start_tick", "end_tick", F.explode(F.expr(f"sequence(floor(start_tick / {width}), floor((end_tick - 1) / {width}))")).alias("bin"))
+    return e.join(layout, (e["bin"] == layout["bin"]) & (F.col("tick") >= F.col("start_tick")) & (F.col("tick") < F.col("end_tick"))).groupBy("report_id").agg(F.count(F.lit(1)).alias("y"))
 
 
 def match_report_truth(a: DataFrame, b: DataFrame, delay: str = "1 day", within: str = "1 hour") -> DataFrame:
@@ -113,11 +117,11 @@ def stream_disaggregate(reports: DataFrame, n: int, method: str = "bp_nns", max_
     return reports.groupBy("entity").applyInPandasWithState(step, "entity string, tick int, x_hat double", "s array<int>, e array<int>, y array<double>, x array<double>", "update", GroupStateTimeout.NoTimeout)
 
 
-def foreach_upsert(path: str, buckets: int = 4):
-    """A foreachBatch function that replaces the entities' buckets of a stored series."""
+def foreach_upsert(path: str, buckets: int = 4, keys: tuple[str, ...] = ("entity", "tick")):
+    """A foreachBatch function that writes a batch's rows over those of the same keys in a stored series; a batch that comes again changes nothing."""
     from finegrain.sources.io import write_series
 
-    return lambda batch, _: write_series(batch, path, buckets)
+    return lambda batch, _: write_series(batch, path, buckets, keys)
 
 
 def run_available_now(df: DataFrame, name: str, checkpoint: str, mode: str = "complete") -> StreamingQuery:
@@ -127,20 +131,30 @@ def run_available_now(df: DataFrame, name: str, checkpoint: str, mode: str = "co
     return q
 
 
-def collect_now(df: DataFrame, tag: str, mode: str = "complete") -> DataFrame:
-    """A finite stream's result as a batch DataFrame, with its checkpoint and output in the shared folder."""
-    import tempfile
-    import uuid
+def collect_now(df: DataFrame, tag: str, mode: str = "complete", keys: tuple[str, ...] = ()) -> DataFrame:
+    """A finite stream's result as a batch DataFrame, with its checkpoint and output in the shared folder.
 
+    Every batch has a folder of its own, so one that is repeated after a failure is written once.
+    append: all batches; complete: the last one; update: of each of ``keys`` the rows of the last batch that had it.
+    """
     spark = df.sparkSession
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="finegrain-")
-    base = f"{root.rstrip('/')}/streams/{tag}-{uuid.uuid4().hex}"
-    out = f"{base}/out"
-    schema = df.schema
+    if mode == "update" and not keys:
+        raise ValueError("update mode needs the keys that a later batch replaces")
+    base = fresh(spark, "streams", tag)
+    out, schema = f"{base}/out", df.schema
 
     def put(batch: DataFrame, i: int) -> None:
-        batch.write.mode("append" if mode == "append" else "overwrite").parquet(out)
+        batch.write.mode("overwrite").parquet(f"{out}/batch_number={i}")
 
     q = df.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(put).start()
     q.awaitTermination()
-    return spark.read.schema(schema).parquet(out)
+    if not exists(spark, out):
+        return spark.createDataFrame([], schema)
+    got = spark.read.schema(StructType([*schema.fields, StructField("batch_number", IntegerType())])).parquet(out)
+    if mode == "append":
+        return got.drop("batch_number")
+    if mode == "complete":
+        last = got.agg(F.max("batch_number").alias("last"))
+        return got.join(F.broadcast(last), F.col("batch_number") == F.col("last")).drop("batch_number", "last")
+    w = Window.partitionBy(*keys)
+    return got.withColumn("last", F.max("batch_number").over(w)).where("batch_number = last").drop("batch_number", "last")
