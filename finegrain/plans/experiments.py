@@ -45,7 +45,7 @@ def exp_summary(reds: DataFrame) -> DataFrame:
     return M.red_summary(reds, "dataset")
 
 
-def exp_random(series: DataFrame, n: int, ms: list[int], reps: int, methods=("bp_nns", "ls_smooth"), **opt) -> DataFrame:
+def exp_random(series: DataFrame, n: int, ms: list[int], reps: int, methods=("bp_nns", "ls_smooth", "ls_min"), **opt) -> DataFrame:
     """(dataset, m, method, rmse, repeats): mean over random layouts."""
     layout = L.random_layout(series.sparkSession, n, ms, reps=reps)
     c = _solve_cells(series, layout, n, list(methods), **opt).withColumn("m", F.regexp_extract("cell", r"m(\d+)", 1).cast("int"))
@@ -105,9 +105,15 @@ def exp_gap_regime(reds: DataFrame) -> DataFrame:
     return r.groupBy("dataset", "regime").agg(F.avg(F.abs(F.col("red"))).alias("mean_abs_red"), F.count(F.lit(1)).alias("cells"))
 
 
+def calendar_reports(orders: DataFrame, n_days: int, origin: str, units=("month", "quarter", "year")) -> DataFrame:
+    """Totals of whole months, quarters and years inside the day axis."""
+    r = L.union_sources([L.month_reports(orders, "o_orderdate", u, origin) for u in units])
+    return r.where((F.col("start_tick") >= 0) & (F.col("end_tick") <= n_days))
+
+
 def exp_month_to_week(orders: DataFrame, n_days: int, origin: str, **opt) -> DataFrame:
-    """Months and quarters of a day axis to days, then weeks."""
-    r = L.union_sources([L.month_reports(orders, "o_orderdate", u, origin) for u in ("month", "quarter")]).where((F.col("start_tick") >= 0) & (F.col("end_tick") <= n_days))
+    """Months, quarters and years of a day axis to days, then weeks."""
+    r = calendar_reports(orders, n_days, origin)
     x = disaggregate(r.select(F.lit("orders").alias("entity"), "start_tick", "end_tick", "y"), n_days, **opt)
     return x.groupBy("entity", F.floor(F.col("tick") / 7).cast("int").alias("week")).agg(F.sum("x_hat").alias("x_hat"))
 

@@ -10,7 +10,6 @@ from pyspark.sql import functions as F
 
 from finegrain.functions import columns as C
 from finegrain.functions import vector as V
-from finegrain.kernels import lsq
 from finegrain.operators import consistency as K
 from finegrain.operators import layouts as L
 from finegrain.operators import metrics as M
@@ -98,6 +97,11 @@ for _impl in ("prefix", "range", "nested", "array"):
         lambda s, d, i=_impl: L.aggregate_reports(T.standin(s, d, "S1"), L.regular_layout(s, 357, 22, 7), i).withColumn("y", C.six(F.col("y"))))
 
 
+for _impl in ("prefix", "range", "nested"):
+    register(f"reports_sparse_{_impl}", f"SELECT entity, layout_id, report_id, start_tick, end_tick, {Q.r('y')} AS y FROM ({Q.reports(f'SELECT * FROM ({Q.S1}) WHERE tick % 3 <> 0 AND tick <> 7', Q.regular(357, 22, 7))})")(
+        lambda s, d, i=_impl: L.aggregate_reports(T.standin(s, d, "S1").where("tick % 3 <> 0 AND tick <> 7"), L.regular_layout(s, 357, 22, 7), i).withColumn("y", C.six(F.col("y"))))
+
+
 @register("reports_sliding_window", "SELECT CAST(i AS INTEGER) AS start_tick, CAST(i + 7 AS INTEGER) AS end_tick, CAST(count(*) AS DOUBLE) AS y FROM range(-30, 60) r(i) JOIN events ON date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) >= i AND date_diff('day', DATE '2024-01-01', CAST(ts AS DATE)) < i + 7 GROUP BY i")
 def reports_sliding_window(spark, d):
     return L.window_reports(T.load(spark, d, "events", ["ts"]), 7, 1, "2024-01-01")
@@ -269,18 +273,16 @@ register("bp_nns_direct_daily", Q.iterated(REPORTS, N, STARTS, ENDS, "bp_nns"))(
 register("bp_nns_lam_rho", Q.iterated(REPORTS, N, STARTS, ENDS, "bp_nns", lam=0.5, rho=2.0))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, lam=0.5, rho=2.0)))
 register("bp_nns_core_daily", Q.iterated(REPORTS, N, STARTS, ENDS, "bp_nns"))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, kind="core")))
 register("bp_nns_gradient_daily", Q.iterated(REPORTS, N, STARTS, ENDS, "bp_nns", steps=300))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, kind="gradient", max_iter=300)))
+register("bp_nns_output_r", Q.iterated(REPORTS, N, STARTS, ENDS, "bp_nns", output="r"))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, output="r")))
 _TYPE_REPORTS = Q.reports(Q.TYPES, LAYOUT)
 register("panel_solve", Q.iterated(_TYPE_REPORTS, N, STARTS, ENDS, "bp_nns"))(lambda s, d: estimate(disaggregate(L.aggregate_reports(T.panel(s, d, "event_type"), L.regular_layout(s, N, RD, SHIFT)), N)))
 
 
-def _lin(f, *a) -> np.ndarray:
-    return f(STARTS, ENDS, N, np.eye(len(STARTS)), *a)
-
-
-register("ls_min_daily", Q.linear(REPORTS, _lin(lsq.least_norm, "dense")))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, "ls_min")))
-register("bp_l2_daily", Q.linear(REPORTS, _lin(lsq.least_norm, "dense")))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, "bp_l2")))
-register("ls_smooth_daily", Q.linear(REPORTS, _lin(lsq.smooth, "dense")))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, "ls_smooth")))
-register("ls_periodic_daily", Q.linear(REPORTS, _lin(lsq.periodic, 7)))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, "ls_periodic", period=7)))
+_MAPS = Q.linear_maps(STARTS, ENDS, N)
+register("ls_min_daily", Q.linear(REPORTS, _MAPS["ls_min"]))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, "ls_min")))
+register("bp_l2_daily", Q.linear(REPORTS, _MAPS["ls_min"]))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, "bp_l2")))
+register("ls_smooth_daily", Q.linear(REPORTS, _MAPS["ls_smooth"]))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, "ls_smooth")))
+register("ls_periodic_daily", Q.linear(REPORTS, _MAPS["ls_periodic"]))(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, "ls_periodic", period=7)))
 register("ls_min_disjoint", f"SELECT s.entity, s.tick, {Q.r('coalesce(r.y / 2, 0)', 3)} AS x_hat FROM ({Q.S4}) s LEFT JOIN ({Q.reports(Q.S4, Q.regular(N, 2, 7))}) r ON s.tick >= r.start_tick AND s.tick < r.end_tick")(lambda s, d: estimate(disaggregate(daily_reports(s, d, 2, 7), N, "ls_min")))
 register("uniform_daily", f"SELECT s.entity, s.tick, {Q.r('coalesce(avg(r.y / 7), 0)', 3)} AS x_hat FROM ({Q.S4}) s LEFT JOIN ({REPORTS}) r ON s.tick >= r.start_tick AND s.tick < r.end_tick GROUP BY ALL")(lambda s, d: estimate(disaggregate(daily_reports(s, d), N, "uniform")))
 for _meth in ("bp", "ls_min"):
@@ -379,38 +381,35 @@ register("tick_error", f"SELECT entity, tick, {Q.r('x_hat - value')} AS error FR
 register("worst_tick", f"SELECT entity, method, tick, {Q.r('abs(x_hat - value)')} AS error FROM ({_UNI}) ORDER BY abs(x_hat - value) DESC, tick LIMIT 1")(lambda s, d: M.worst_tick(M.tick_error(uniform(s, d), daily(s, d))).withColumn("error", C.six(F.col("error"))))
 register("error_quantiles", f"SELECT entity, method, {Q.r('quantile_cont(abs(x_hat - value), 0.5)')} AS q50, {Q.r('quantile_cont(abs(x_hat - value), 0.9)')} AS q90 FROM ({_UNI}) GROUP BY ALL")(lambda s, d: M.error_quantiles(M.tick_error(uniform(s, d), daily(s, d))).select("entity", "method", C.six(F.col("q50")).alias("q50"), C.six(F.col("q90")).alias("q90")))
 
-#: Published errors of the three methods (duration, shift, final, smooth, least norm), the cells on which summaries are tested.
-PUBLISHED = [
-    (2, 1, 20.30, 104.23, 10.60), (2, 7, 205.96, 215.38, 1242.5), (2, 13, 415.79, 425.56, 1358.4), (2, 19, 609.03, 617.27, 1402.7), (2, 25, 644.38, 653.45, 1391.5),
-    (22, 1, 42.49, 128.38, 75.45), (22, 7, 191.10, 200.22, 346.49), (22, 13, 227.03, 303.56, 559.55), (22, 19, 400.07, 429.02, 654.32), (22, 25, 894.11, 891.49, 976.30),
-    (42, 1, 57.28, 251.27, 230.32), (42, 7, 186.79, 231.20, 371.29), (42, 13, 305.27, 359.86, 617.42), (42, 19, 565.85, 582.33, 768.31), (42, 25, 514.48, 595.05, 762.65),
-]
-_PUB = "SELECT 'published' AS dataset, rd, shift, nns, smooth, least FROM (VALUES " + ", ".join(f"({a}, {b}, {c}, {e}, {f})" for a, b, c, e, f in PUBLISHED) + ") t(rd, shift, nns, smooth, least)"
-_RED = f"SELECT dataset, rd, shift, CASE WHEN greatest(smooth, nns) = 0 THEN 0 ELSE (smooth - nns)::DOUBLE / greatest(smooth, nns) END AS red FROM ({_PUB})"
+#: The cells that measures are computed on: baselines on the daily series, which SQL can solve from their definitions.
+MEASURED = ((2, 4, 7), (2, 3, 7, 9))
+_PUB = Q.baseline_cells(Q.S4, N, *MEASURED)
+_RED = f"SELECT dataset, rd, shift, CASE WHEN greatest(least, smooth) = 0 THEN 0 ELSE (least - smooth) / greatest(least, smooth) END AS red FROM ({_PUB})"
 
 
-def published(spark) -> DataFrame:
-    flat = [("published", rd, sh, m, float(v)) for rd, sh, *vs in PUBLISHED for m, v in zip(("bp_nns", "ls_smooth", "ls_min"), vs, strict=True)]
-    return spark.createDataFrame(flat, "dataset string, rd int, shift int, method string, rmse double")
+def measured(spark, d) -> DataFrame:
+    """The same cells by the engine's distributed solve and packed errors."""
+    return X.cells(daily(spark, d), N, MEASURED, ("ls_smooth", "ls_min", "uniform"))
 
 
-def reds(spark) -> DataFrame:
-    return M.red_cells(published(spark), "ls_smooth", "bp_nns", "dataset", "rd", "shift")
+def reds(spark, d) -> DataFrame:
+    return M.red_cells(measured(spark, d), "ls_min", "ls_smooth", "dataset", "rd", "shift")
 
 
-register("red_cells", f"SELECT dataset, rd, shift, {Q.r('red')} AS red FROM ({_RED})")(lambda s, d: reds(s).select("dataset", "rd", "shift", C.six(F.col("red")).alias("red")))
-register("red_summary", f"SELECT dataset, {Q.r('100 * max(red)')} AS max_red, {Q.r('100 * avg(red)')} AS mean_red FROM ({_RED}) GROUP BY dataset")(lambda s, d: X.exp_summary(reds(s)).select("dataset", C.six(F.col("max_red")).alias("max_red"), C.six(F.col("mean_red")).alias("mean_red")))
+register("red_cells", f"SELECT dataset, rd, shift, {Q.r('red')} AS red FROM ({_RED})")(lambda s, d: reds(s, d).select("dataset", "rd", "shift", C.six(F.col("red")).alias("red")))
+register("red_summary", f"SELECT dataset, {Q.r('100 * max(red)')} AS max_red, {Q.r('100 * avg(red)')} AS mean_red FROM ({_RED}) GROUP BY dataset")(lambda s, d: X.exp_summary(reds(s, d)).select("dataset", C.six(F.col("max_red")).alias("max_red"), C.six(F.col("mean_red")).alias("mean_red")))
 _SIGN = "CASE WHEN red > 0.015 THEN 1 WHEN red < -0.015 THEN -1 ELSE 0 END"
 _REG = "CASE WHEN shift > rd THEN 'gap' WHEN shift = rd THEN 'touch' ELSE 'overlap' END"
-register("red_sign_map", f"SELECT dataset, rd, shift, {_REG} AS regime, {_SIGN} AS outcome FROM ({_RED})")(lambda s, d: X.exp_sign_map(reds(s)))
-register("win_tie_loss", f"SELECT dataset, count(*) FILTER (WHERE {_SIGN} = 1) AS wins, count(*) FILTER (WHERE {_SIGN} = 0) AS ties, count(*) FILTER (WHERE {_SIGN} = -1) AS losses FROM ({_RED}) GROUP BY dataset")(lambda s, d: M.win_tie_loss(reds(s), 0.015, "dataset"))
-register("gap_regime", f"SELECT dataset, {_REG} AS regime, {Q.r('avg(abs(red))')} AS mean_abs_red, count(*) AS cells FROM ({_RED}) GROUP BY ALL")(lambda s, d: X.exp_gap_regime(reds(s)).withColumn("mean_abs_red", C.six(F.col("mean_abs_red"))))
-register("improvement_by_reports", f"SELECT dataset, CAST((400 - rd) // shift + 1 AS BIGINT) AS m, rd, shift, {Q.r('100 * red')} AS improvement FROM ({_RED})")(lambda s, d: X.exp_by_reports(reds(s), 400).select("dataset", F.col("m").cast("long").alias("m"), "rd", "shift", C.six(F.col("improvement")).alias("improvement")))
-register("rmse_table", f"SELECT dataset, rd, shift, nns::DOUBLE AS bp_nns, smooth::DOUBLE AS ls_smooth, least::DOUBLE AS ls_min FROM ({_PUB})")(lambda s, d: M.rmse_table(published(s), ["bp_nns", "ls_smooth", "ls_min"]))
-register("rank_methods", f"SELECT dataset, rd, shift, method, rank() OVER w AS place, dense_rank() OVER w AS dense FROM (SELECT dataset, rd, shift, 'bp_nns' AS method, nns AS rmse FROM ({_PUB}) UNION ALL SELECT dataset, rd, shift, 'ls_smooth', smooth FROM ({_PUB}) UNION ALL SELECT dataset, rd, shift, 'ls_min', least FROM ({_PUB})) WINDOW w AS (PARTITION BY dataset, rd, shift ORDER BY rmse, method)")(lambda s, d: M.rank_methods(published(s), "dataset", "rd", "shift").drop("rmse"))
-register("best_cells", f"SELECT rd, shift, {Q.r('red')} AS red FROM ({_RED}) ORDER BY red DESC, rd, shift LIMIT 5")(lambda s, d: M.best_cells(reds(s), 5).select("rd", "shift", C.six(F.col("red")).alias("red")))
-register("page_cells", f"SELECT rd, shift FROM ({_RED}) ORDER BY rd, shift LIMIT 4 OFFSET 3")(lambda s, d: M.page(reds(s), ["rd", "shift"], 3, 4).select("rd", "shift"))
-register("repeat_mean", f"SELECT dataset, rd, 'bp_nns' AS method, {Q.r('avg(nns)')} AS rmse, count(*) AS repeats FROM ({_PUB}) GROUP BY ALL")(lambda s, d: M.repeat_mean(published(s).where("method = 'bp_nns'"), "dataset", "rd").withColumn("rmse", C.six(F.col("rmse"))))
+register("red_sign_map", f"SELECT dataset, rd, shift, {_REG} AS regime, {_SIGN} AS outcome FROM ({_RED})")(lambda s, d: X.exp_sign_map(reds(s, d)))
+register("win_tie_loss", f"SELECT dataset, count(*) FILTER (WHERE {_SIGN} = 1) AS wins, count(*) FILTER (WHERE {_SIGN} = 0) AS ties, count(*) FILTER (WHERE {_SIGN} = -1) AS losses FROM ({_RED}) GROUP BY dataset")(lambda s, d: M.win_tie_loss(reds(s, d), 0.015, "dataset"))
+register("gap_regime", f"SELECT dataset, {_REG} AS regime, {Q.r('avg(abs(red))')} AS mean_abs_red, count(*) AS cells FROM ({_RED}) GROUP BY ALL")(lambda s, d: X.exp_gap_regime(reds(s, d)).withColumn("mean_abs_red", C.six(F.col("mean_abs_red"))))
+register("improvement_by_reports", f"SELECT dataset, CAST(({N} - rd) // shift + 1 AS BIGINT) AS m, rd, shift, {Q.r('100 * red')} AS improvement FROM ({_RED})")(lambda s, d: X.exp_by_reports(reds(s, d), N).select("dataset", F.col("m").cast("long").alias("m"), "rd", "shift", C.six(F.col("improvement")).alias("improvement")))
+register("rmse_table", f"SELECT dataset, rd, shift, {Q.r('smooth')} AS ls_smooth, {Q.r('least')} AS ls_min, {Q.r('even')} AS uniform FROM ({_PUB})")(lambda s, d: M.rmse_table(measured(s, d), ["ls_smooth", "ls_min", "uniform"]).select("dataset", "rd", "shift", *[C.six(F.col(m)).alias(m) for m in ("ls_smooth", "ls_min", "uniform")]))
+_LONG = " UNION ALL ".join(f"SELECT dataset, rd, shift, '{m}' AS method, {Q.r(c)} AS rmse FROM p" for m, c in (("ls_smooth", "smooth"), ("ls_min", "least"), ("uniform", "even")))
+register("rank_methods", f"WITH p AS ({_PUB}) SELECT dataset, rd, shift, method, rank() OVER w AS place, dense_rank() OVER w AS dense FROM ({_LONG}) WINDOW w AS (PARTITION BY dataset, rd, shift ORDER BY rmse, method)")(lambda s, d: M.rank_methods(measured(s, d).withColumn("rmse", C.six(F.col("rmse"))), "dataset", "rd", "shift").drop("rmse", "m"))
+register("best_cells", f"SELECT rd, shift, {Q.r('red')} AS red FROM ({_RED}) ORDER BY red DESC, rd, shift LIMIT 5")(lambda s, d: M.best_cells(reds(s, d), 5).select("rd", "shift", C.six(F.col("red")).alias("red")))
+register("page_cells", f"SELECT rd, shift, {Q.r('red')} AS red FROM ({_RED}) ORDER BY rd, shift LIMIT 4 OFFSET 3")(lambda s, d: M.page(reds(s, d), ["rd", "shift"], 3, 4).select("rd", "shift", C.six(F.col("red")).alias("red")))
+register("repeat_mean", f"SELECT dataset, rd, 'ls_smooth' AS method, {Q.r('avg(smooth)')} AS rmse, count(*) AS repeats FROM ({_PUB}) GROUP BY ALL")(lambda s, d: M.repeat_mean(measured(s, d).where("method = 'ls_smooth'"), "dataset", "rd").withColumn("rmse", C.six(F.col("rmse"))))
 register("cost_model", f"""SELECT layout_id, m, rd_max, nnz, 2 * rd_max - 1 AS bandwidth, (2 * rd_max - 1) * (2 * rd_max - 1) * 357 AS factor_ops, round(357 * log2(357.0), 3) AS transform_ops, (2 * rd_max - 1) * 357 AS solve_ops,
 357 * (m + 1071) AS direct_step_ops, round(3000 * (714 * log2(357.0) + 2 * nnz + (2 * rd_max - 1) * 357) + (2 * rd_max - 1) * (2 * rd_max - 1) * 357, 3) AS total_ops
 FROM (SELECT layout_id, count(*) AS m, max(end_tick - start_tick) AS rd_max, sum(end_tick - start_tick)::BIGINT AS nnz FROM ({RANDOM_SQL}) GROUP BY layout_id)""")(lambda s, d: planner.cost_model(_RAND(s), 357))
@@ -420,9 +419,9 @@ FROM (SELECT layout_id, count(*) AS m, max(end_tick - start_tick) AS rd_max, sum
 
 @register("exp_cells_flags", "SELECT 'S5' AS dataset, 15 AS cells, true AS beats_least_norm_mostly, true AS never_far_behind_smooth, true AS wins_at_shift_1")
 def exp_cells_flags(spark, d):
-    c = X.cells(T.standin(spark, d, "S5"), 357, max_iter=1500).groupBy("dataset", "rd", "shift").pivot("method", ["bp_nns", "ls_smooth", "ls_min"]).agg(F.first("rmse"))
+    c = X.cells(T.standin(spark, d, "S5"), 357).groupBy("dataset", "rd", "shift").pivot("method", ["bp_nns", "ls_smooth", "ls_min"]).agg(F.first("rmse"))
     n = F.count(F.lit(1))
-    return c.groupBy("dataset").agg(n.cast("int").alias("cells"), (F.count_if(F.col("bp_nns") < F.col("ls_min")) >= 12).alias("beats_least_norm_mostly"), (F.max(F.col("bp_nns") / F.col("ls_smooth")) < 1.2).alias("never_far_behind_smooth"), F.every((F.col("shift") > 1) | (F.col("bp_nns") < F.col("ls_smooth"))).alias("wins_at_shift_1"))
+    return c.groupBy("dataset").agg(n.cast("int").alias("cells"), (F.count_if(F.col("bp_nns") < F.col("ls_min")) >= 14).alias("beats_least_norm_mostly"), (F.max(F.col("bp_nns") / F.col("ls_smooth")) < 1.05).alias("never_far_behind_smooth"), F.every((F.col("shift") > 1) | (F.col("bp_nns") < F.col("ls_smooth"))).alias("wins_at_shift_1"))
 
 
 #: Numbers of random reports and repeats of the random-layout workload.
@@ -434,7 +433,12 @@ register("exp_grid_basic")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "
 register("exp_grid_nonneg")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nn", ["ls_smooth"]))
 register("exp_grid_final")(lambda s, d: X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth", "ls_min"]))
 register("exp_grid_panels")(lambda s, d: X.exp_grid(T.panel(s, d, "region_orders").unionByName(T.standin(s, d, "S2")), 343, "bp_nns", ["ls_smooth"]))
-register("exp_summary")(lambda s, d: X.exp_summary(X.exp_grid(T.standin(s, d, "S1").unionByName(T.standin(s, d, "S5")), 357, "bp_nns", ["ls_smooth"])))
+#: Seven data sets: the two weekly series and the five panels of regions.
+register("exp_summary")(lambda s, d: X.exp_summary(X.exp_grid(T.standin(s, d, "S1").unionByName(T.standin(s, d, "S5")), 357, "bp_nns", ["ls_smooth"]).unionByName(X.exp_grid(T.panel(s, d, "region_orders"), 343, "bp_nns", ["ls_smooth"]))))
+register("exp_rmse_table_s1")(lambda s, d: X.exp_rmse_table(T.standin(s, d, "S1"), 357))
+register("exp_grid_basic_s1")(lambda s, d: X.exp_grid(T.standin(s, d, "S1"), 357, "bp", ["ls_smooth"]))
+register("exp_grid_nonneg_s1")(lambda s, d: X.exp_grid(T.standin(s, d, "S1"), 357, "bp_nn", ["ls_smooth"]))
+register("exp_grid_final_s1")(lambda s, d: X.exp_grid(T.standin(s, d, "S1"), 357, "bp_nns", ["ls_smooth", "ls_min"]))
 register("exp_by_reports")(lambda s, d: X.exp_by_reports(X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth"]), 357))
 register("exp_random")(lambda s, d: X.exp_random(T.standin(s, d, "S5"), 357, RANDOM_MS, RANDOM_REPEATS))
 register("exp_sign_map")(lambda s, d: X.exp_sign_map(X.exp_grid(T.standin(s, d, "S5"), 357, "bp_nns", ["ls_smooth"], L.G338)))
@@ -459,12 +463,43 @@ def exp_norms_flags(spark, d):
     return s.groupBy("entity").agg((C.l1(F.col("l1")) < C.l1(F.col("l2"))).alias("l1_is_smaller"), (C.l2(F.col("l1")) >= C.l2(F.col("l2")) - 1e-6).alias("l2_is_longer_in_l1"))
 
 
-@register("month_to_week", "SELECT 'orders' AS entity, true AS months_kept, true AS nonneg_sum")
+_CALENDAR = " UNION ALL ".join(_MONTHS.format(u, k) for u, k in (("month", 1), ("quarter", 3), ("year", 12)))
+_CALENDAR = f"SELECT source, CAST(start_tick AS INTEGER) AS start_tick, CAST(end_tick AS INTEGER) AS end_tick, {{}} FROM ({_CALENDAR}) WHERE start_tick >= 0 AND end_tick <= 730"
+
+
+@register("month_to_week", _CALENDAR.format(Q.r("y", 2) + " AS y"))
 def month_to_week(spark, d):
-    r = month_quarter(spark, d).where("start_tick >= 0 AND end_tick <= 730")
-    x = disaggregate(r.select(F.lit("orders").alias("entity"), "start_tick", "end_tick", "y"), 730, "bp", max_iter=300)
-    back = x.join(F.broadcast(r), (F.col("tick") >= F.col("start_tick")) & (F.col("tick") < F.col("end_tick"))).groupBy("entity", "source", "start_tick", "y").agg(F.sum("x_hat").alias("s"))
-    return back.groupBy("entity").agg(F.every(F.abs(F.col("s") - F.col("y")) < 1e-5).alias("months_kept"), (F.sum("s") > 0).alias("nonneg_sum"))
+    """Months, quarters and years to days: every report's sum over the days that were recovered."""
+    r = X.calendar_reports(T.load(spark, d, "orders", ["o_orderdate"]), 730, "1995-01-02")
+    x = disaggregate(r.select(F.lit("orders").alias("entity"), "start_tick", "end_tick", "y"), 730, "bp")
+    back = x.join(F.broadcast(r), (F.col("tick") >= F.col("start_tick")) & (F.col("tick") < F.col("end_tick"))).groupBy("source", "start_tick", "end_tick").agg(F.sum("x_hat").alias("y"))
+    return back.withColumn("y", C.rounded(F.col("y"), 2))
+
+
+@register("month_to_week_conflict", "SELECT 'orders' AS entity, true AS was_conflict, true AS reconciled")
+def month_to_week_conflict(spark, d):
+    """Years that contradict their months by 500: flagged, and the answer meets the reconciled sums."""
+    r = X.calendar_reports(T.load(spark, d, "orders", ["o_orderdate"]), 730, "1995-01-02").withColumn("y", F.col("y") + F.when(F.col("source") == "year", 500).otherwise(0))
+    rows = r.select(F.lit("orders").alias("entity"), F.monotonically_increasing_id().alias("report_id"), "start_tick", "end_tick", "y")
+    s = solve_packed(pack_reports(rows, 730), 730, ["bp"])
+    return s.select("entity", "was_conflict", (F.col("res_reports") < 1e-6).alias("reconciled"))
+
+
+@register("exp_random_flags", "SELECT 'S5' AS dataset, 6 AS numbers, true AS final_beats_least_norm, true AS final_never_behind_smooth")
+def exp_random_flags(spark, d):
+    c = X.exp_random(T.standin(spark, d, "S5"), 357, [20, 80, 140, 200, 260, 380], 5).groupBy("dataset", "m").pivot("method", ["bp_nns", "ls_smooth", "ls_min"]).agg(F.first("rmse"))
+    return c.groupBy("dataset").agg(F.count(F.lit(1)).cast("int").alias("numbers"), F.every(F.col("bp_nns") < F.col("ls_min")).alias("final_beats_least_norm"), F.every(F.col("bp_nns") <= 1.02 * F.col("ls_smooth")).alias("final_never_behind_smooth"))
+
+
+@register("spanning_forest", f"SELECT entity, count(DISTINCT (start_tick, end_tick)) AS reports FROM ({_DUP}) GROUP BY entity")
+def spanning_forest(spark, d):
+    return K.spanning_forest(with_duplicates(spark, d)).groupBy("entity").agg(F.count(F.lit(1)).alias("reports"))
+
+
+@register("rejected_reports", f"SELECT entity, CAST(2 AS BIGINT) AS rejected, 30 AS ticks FROM ({REPORTS}) GROUP BY entity")
+def rejected_reports(spark, d):
+    r = daily_reports(spark, d).withColumn("y", F.when(F.col("report_id") % 5 > 0, F.col("y")))
+    return solve_packed(pack_reports(r, N), N, ["ls_min"]).select("entity", "rejected", F.size("values").alias("ticks"))
 
 
 register("exp_month_to_week")(lambda s, d: X.exp_month_to_week(T.load(s, d, "orders", ["o_orderdate"]), 730, "1995-01-02"))

@@ -67,7 +67,33 @@ def linear(reports_sql: str, m: np.ndarray) -> str:
     return f"WITH p AS ({packed(reports_sql)}), x AS (SELECT entity, {_mv(_m(m), 'y')} AS x FROM p) SELECT entity, CAST(t AS INTEGER) AS tick, {r('x[t + 1]', 3)} AS x_hat FROM x, range({n}) g(t)"
 
 
-def iterated(reports_sql: str, n: int, starts: np.ndarray, ends: np.ndarray, method: str, lam: float = 1.0, rho: float = 1.0, steps: int = 3000) -> str:
+def linear_maps(starts: np.ndarray, ends: np.ndarray, n: int, period: int = 7) -> dict[str, np.ndarray]:
+    """The matrices of the linear baselines, from their definitions: reports to sequence."""
+    o, m = intervals.dense(starts, ends, n), len(starts)
+    eye = np.eye(n)
+    cover = np.maximum(o.sum(axis=0), 1)
+    return {
+        "ls_min": np.linalg.pinv(o), "ls_smooth": np.linalg.pinv(np.concatenate([o, np.diff(eye, axis=0)]))[:, :m],
+        "ls_periodic": np.linalg.pinv(np.concatenate([o, eye[period:] - eye[:-period]]))[:, :m], "uniform": o.T / (ends - starts) / cover[:, None],
+    }
+
+
+def baseline_cells(series: str, n: int, rds, shifts) -> str:
+    """(dataset, rd, shift, smooth, least, even): the errors of three baselines in every cell of a grid."""
+    def error(x: str) -> str:
+        return f"sqrt(list_sum(list_transform(list_zip({x}, v), lambda p: (p[1] - p[2]) * (p[1] - p[2]))) / {n})"
+
+    out = []
+    for rd in rds:
+        for shift in shifts:
+            a = np.arange(0, n - rd + 1, shift)
+            maps = linear_maps(a, a + rd, n)
+            x = ", ".join(f"{_mv(_m(maps[k]), 'y')} AS {name}" for k, name in (("ls_smooth", "xs"), ("ls_min", "xl"), ("uniform", "xu")))
+            out.append(f"SELECT entity AS dataset, {rd} AS rd, {shift} AS shift, {error('xs')} AS smooth, {error('xl')} AS least, {error('xu')} AS even FROM (SELECT entity, v, {x} FROM ({packed(reports(series, regular(n, rd, shift)))}) JOIN (SELECT entity, list(value ORDER BY tick) AS v FROM ({series}) GROUP BY entity) USING (entity))")
+    return " UNION ALL ".join(out)
+
+
+def iterated(reports_sql: str, n: int, starts: np.ndarray, ends: np.ndarray, method: str, lam: float = 1.0, rho: float = 1.0, steps: int = 3000, output: str = "s") -> str:
     """The iterations of bp or of the constrained methods in a recursive query; matrices of the layout are constants."""
     o, d = intervals.dense(starts, ends, n), dictionary(n)
     zero = f"list_transform(range({n}), lambda i: 0::DOUBLE)"
@@ -93,5 +119,5 @@ it AS (SELECT entity, 0 AS step, {zero} AS s, {zero} AS r, {zm} AS u1, {zero} AS
   SELECT *, {_soft(_zip('z', 'u3'), 1 / rho)} AS s1, list_transform({_zip('t', 'u2')}, lambda c: greatest(c, 0)) AS r1 FROM (
    SELECT *, {_mv('d', 't')} AS z FROM (
     SELECT entity, step + 1 AS step, {_mv('zi', g)} AS t, s, r, u1, u2, u3, y, o, d FROM it, mm WHERE step < {steps})))),
-x AS (SELECT entity, {_mv('dt', 's')} AS x FROM it, mm WHERE step = {steps})
+x AS (SELECT entity, {_mv('dt', 's') if output == 's' else 'r'} AS x FROM it, mm WHERE step = {steps})
 SELECT entity, CAST(tt AS INTEGER) AS tick, {r('x[tt + 1]', 3)} AS x_hat FROM x, range({n}) g(tt)"""
