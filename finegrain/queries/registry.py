@@ -424,6 +424,31 @@ def exp_cells_flags(spark, d):
     return c.groupBy("dataset").agg(n.cast("int").alias("cells"), (F.count_if(F.col("bp_nns") < F.col("ls_min")) >= 14).alias("beats_least_norm_mostly"), (F.max(F.col("bp_nns") / F.col("ls_smooth")) < 1.05).alias("never_far_behind_smooth"), F.every((F.col("shift") > 1) | (F.col("bp_nns") < F.col("ls_smooth"))).alias("wins_at_shift_1"))
 
 
+_CELLS = "SELECT 'S5' AS dataset, concat('rd', rd, '-s', shift) AS cell, {} FROM (VALUES (2), (22), (42)) a(rd), (VALUES (1), (7), (13), (19), (25)) b(shift)"
+
+
+def _solved_cells(spark, d, methods, **opt):
+    """(solved rows, largest report) of the 15 cells of the weekly series, 3000 steps each."""
+    r = L.aggregate_reports(T.standin(spark, d, "S5"), L.layout_grid(spark, 357, *L.G15)).withColumnRenamed("layout_id", "cell")
+    top = r.groupBy("cell").agg(F.max("y").alias("top"))
+    return solve_packed(pack_reports(r, 357, "cell"), 357, methods, keys=("cell",), **opt).join(top, "cell")
+
+
+@register("exp_cells_kkt", _CELLS.format("m AS method, true AS feasible, true AS dual_feasible, true AS l1_tight, true AS sign_right, true AS complementary, true AS stationary") + ", (VALUES ('bp_nn'), ('bp_nns')) c(m)")
+def exp_cells_kkt(spark, d):
+    """The optimality conditions of both constrained methods hold in every cell, to a thousandth of its largest report."""
+    s, c = _solved_cells(spark, d, ["bp_nn", "bp_nns"], certify=True), F.col("certificate")
+    small = lambda k: c[k] <= 1e-3 * F.col("top")
+    return s.select(F.col("entity").alias("dataset"), "cell", "method", small("feasible").alias("feasible"), (c["dual_bound"] <= 1 + 1e-6).alias("dual_feasible"), small("l1_gap").alias("l1_tight"), small("sign").alias("sign_right"), small("complementary").alias("complementary"), small("force").alias("stationary"))
+
+
+@register("exp_cells_basic", _CELLS.format("true AS repeats_reports, true AS shorter_than_least_norm"))
+def exp_cells_basic(spark, d):
+    """The basic method repeats every report and its spectrum is shorter in L1 than that of the least-norm answer."""
+    p = _solved_cells(spark, d, ["bp", "ls_min"]).groupBy("entity", "cell").pivot("method", ["bp", "ls_min"]).agg(F.first("objective").alias("o"), F.first("res_reports").alias("r"), F.first("top").alias("t"))
+    return p.select(F.col("entity").alias("dataset"), "cell", (F.col("bp_r") <= 1e-6 * F.col("bp_t")).alias("repeats_reports"), (F.col("bp_o") <= F.col("ls_min_o") * (1 + 1e-9)).alias("shorter_than_least_norm"))
+
+
 #: Numbers of random reports and repeats of the random-layout workload.
 RANDOM_MS, RANDOM_REPEATS = list(range(20, 381, 10)), 20
 

@@ -153,3 +153,42 @@ def test_methods_order_on_a_periodic_series():
         err = {m: np.sqrt(np.mean((run_method(m, s, s + rd, 200, y, {"max_iter": 1500}).x - x) ** 2)) for m in ("bp_nns", "ls_smooth", "ls_min")}
         wins += err["bp_nns"] <= err["ls_smooth"] and err["bp_nns"] <= err["ls_min"]
     assert wins >= 3
+
+
+def test_projection_in_bands_and_by_gradients_equals_dense(monkeypatch):
+    from finegrain.kernels import consistency
+
+    rng = np.random.default_rng(12)
+    for widest in (256, 0):
+        monkeypatch.setattr(consistency, "WIDEST", widest)
+        consistency._projector.cache_clear()
+        for _ in range(6):
+            s = rng.integers(0, 40, 30)
+            e = s + rng.integers(1, 15, 30)
+            y = rng.normal(size=(30, 2))
+            assert np.allclose(consistency.project(s, e, y), consistency.project_dense(s, e, 60, y), atol=1e-8)
+    consistency._projector.cache_clear()
+
+
+def test_long_conflicting_layout_stays_sparse():
+    """Weeks, months of them, years and contradicting copies over 100,000 ticks: seconds and little memory."""
+    import time
+    import tracemalloc
+
+    from finegrain.kernels import consistency
+
+    n = 100_000
+    runs = [(a, a + w) for w in (6, 24, 312) for a in range(0, n - w + 1, w)] + [(a, a + 6) for a in range(0, n - 6, 600)]
+    s, e = np.array(runs).T
+    x = np.random.default_rng(1).poisson(9, n).astype(float)[:, None]
+    from finegrain.kernels import intervals
+
+    y = intervals.forward(x, s, e)
+    bad = y + np.where(np.arange(len(s)) >= len(s) - 100, 12.0, 0.0)[:, None]
+    tracemalloc.start()
+    t = time.perf_counter()
+    got = consistency.project(s, e, bad)
+    assert time.perf_counter() - t < 20 and tracemalloc.get_traced_memory()[1] < 300e6
+    tracemalloc.stop()
+    assert np.allclose(consistency.project(s, e, got), got, atol=1e-6) and np.abs(got - bad).max() > 1
+    assert np.allclose(consistency.project(s, e, y), y, atol=1e-6)

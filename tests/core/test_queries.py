@@ -47,7 +47,7 @@ def test_query_equals_sql(spark, sf, duck, name):
     assert got == want
 
 
-@pytest.mark.parametrize("name", ["stream_tumbling", "stream_report_state", "stream_disaggregate", "stream_upsert"])
+@pytest.mark.parametrize("name", ["stream_tumbling", "stream_report_state", "stream_disaggregate", "stream_upsert", "stream_late_rows", "stream_revisions", "stream_update_mode"])
 def test_stream_equals_batch(spark, sf, duck, name):
     test_query_equals_sql(spark, sf, duck, name)
 
@@ -97,6 +97,63 @@ def test_bucketed_table(spark, sf):
     spark.sql("DROP TABLE fg_bucketed")
 
 
+def test_series_keeps_entities_and_writes_twice_alike(spark, tmp_path):
+    """Rewriting one of many entities of a bucket keeps the others; writing the same rows again changes nothing; null entities are one entity."""
+    path = f"file://{tmp_path}/series"
+    rows = [(e, t, float(t)) for e in [*map(str, range(12)), None] for t in range(5)]
+    df = spark.createDataFrame(rows, "entity string, tick int, value double")
+    io.write_series(df, path, 4)
+    new = spark.createDataFrame([("3", 0, 9.0), (None, 1, 7.0)], df.schema)
+    for _ in range(2):
+        io.write_series(new, path, 4)
+        got = {(r["entity"], r["tick"]): r["value"] for r in spark.read.parquet(path).collect()}
+        assert got == {(e, t): v for e, t, v in rows if e not in ("3", None)} | {("3", 0): 9.0, (None, 1): 7.0}
+    io.write_series(new.withColumn("value", C.F.lit(1.0)), path, 4, ("entity", "tick"))
+    assert spark.read.parquet(path).count() == 57
+
+
+def test_shared_folder_is_demanded_on_a_cluster():
+    from finegrain.sources import checkpoint
+
+    class Conf(dict):
+        set = dict.__setitem__
+
+    class Session:
+        conf = Conf({"spark.master": "spark://host:7077"})
+
+    with pytest.raises(ValueError, match="shared folder"):
+        checkpoint.shared_root(Session)
+    Session.conf["spark.master"] = "local-cluster[3,2,1024]"
+    with pytest.raises(ValueError, match="shared folder"):
+        checkpoint.shared_root(Session)
+    Session.conf["spark.checkpoint.dir"] = "hdfs://x/y/"
+    assert checkpoint.shared_root(Session) == "hdfs://x/y"
+
+
+def test_report_sums_of_series_with_holes(spark):
+    """All forms agree where ticks are missing, at the bounds of reports too."""
+    s = spark.createDataFrame([("a", t, 1.0 + t) for t in (1, 2, 3, 6, 9)] + [("b", 5, 2.0)], "entity string, tick int, value double")
+    lay = spark.createDataFrame([("l", 0, 0, 4), ("l", 1, 4, 8), ("l", 2, 2, 20), ("l", 3, 5, 6)], "layout_id string, report_id long, start_tick int, end_tick int")
+    sums = {i: {(r["entity"], r["report_id"]): r["y"] for r in L.aggregate_reports(s, lay, i).collect()} for i in ("prefix", "range", "nested")}
+    assert sums["prefix"] == {("a", 0): 9.0, ("a", 1): 7.0, ("a", 2): 24.0, ("a", 3): 0.0, ("b", 0): 0.0, ("b", 1): 2.0, ("b", 2): 2.0, ("b", 3): 2.0}
+    assert sums["range"] == sums["nested"] == {k: v for k, v in sums["prefix"].items() if v}
+
+
+def test_no_report_is_lost_in_segments(spark):
+    from finegrain.operators.solve import segmented
+
+    rows = spark.createDataFrame([("a", 0, 0, 60, 120.0), ("a", 1, 20, 60, 80.0)], "entity string, report_id long, start_tick int, end_tick int, y double")
+    x = segmented(rows, 60, 20, 5, "ls_min").collect()
+    assert sorted(r["tick"] for r in x) == list(range(60)) and all(math.isclose(r["x_hat"], 2.0, abs_tol=1e-6) for r in x)
+
+
+def test_geometry_of_empty_layouts(spark):
+    none = spark.createDataFrame([], "layout_id string, report_id long, start_tick int, end_tick int")
+    s = spark.createDataFrame([("a", 0, 1.0)], "entity string, tick int, value double")
+    assert L.normal_band(none, 5).count() == L.gram_band(none, 2).count() == L.overlap_pairs(none).count() == L.covered_ticks(s, none).count() == 0
+    assert L.gap_ticks(s, none).count() == 1
+
+
 def test_schema_check(spark):
     df = spark.createDataFrame([("a", 1, 2, 3)], "entity string, tick long, value int, more int")
     assert schemas.conform(df, schemas.SERIES).dtypes == [("entity", "string"), ("tick", "int"), ("value", "double")]
