@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from finegrain.sources.checkpoint import stash
+
+__all__ = ["LETTER_WORD", "LOWER_BYTES", "SPACE_WORD", "ascii_lower", "fold", "small_side", "stash", "table", "words"]
+
 #: The word patterns of the operators' contracts.
 SPACE_WORD = r"[^\x20\x09-\x0D]+"
 LETTER_WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
@@ -23,25 +24,6 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return df.select(*columns) if columns else df
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share (spark.checkpoint.dir).
-
-    Only where the session has none, as in local tests, a temporary one is set.
-    """
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if not found:
-        found = "file://" + tempfile.mkdtemp(prefix="finegrain-")
-        spark.conf.set("spark.checkpoint.dir", found)
-    return found
-
-
-def stash(df: DataFrame, tag: str) -> DataFrame:
-    """Write df to the shared folder and read it back: lineage ends, a lost executor costs nothing."""
-    path = f"{shared_dir(df.sparkSession).rstrip('/')}/stash/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def ascii_lower(text: Column) -> Column:
     """Lower-case A-Z only.  A pure-ASCII text takes the fast built-in, any other translate()."""
     plain = F.length(text) == F.octet_length(text)
