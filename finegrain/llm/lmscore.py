@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from finegrain.llm import gru
-from finegrain.llm.common import LOWER_BYTES, fold, stash, table
+from finegrain.llm.common import LOWER_BYTES, fold, most_frequent, stash, table
 
 COMMON, HELD = 65_536, 1
 #: Training documents a shard.
@@ -222,7 +222,7 @@ def score(docs: DataFrame) -> DataFrame:
     counts = stash(token_counts(docs), "lm-counts")
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     end = counts.where(F.col("h") == END_KEY).first()
-    top = [(r["h"], r["c"]) for r in counts.orderBy(F.desc("c"), "h").limit(COMMON).collect()]
+    top = [(r["h"], r["c"]) for r in most_frequent(counts, COMMON)]
     lexicon = Lexicon(top, n, v, end["c"] if end else 0)
     coded = encoded(docs, lexicon)
     d = likelihoods(coded, lexicon, train_network(coded, lexicon))

@@ -32,7 +32,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from finegrain.llm.common import fold, table
+from finegrain.llm.common import fold, most_frequent, sampled, stash, table
 
 TRAIN_ROWS, DIM, NONZERO, SPAN, VOCABULARY, SHAPES, HIDDEN = 4000, 48, 4, 2, 8192, 1024, 24
 CUT = 0.3
@@ -130,7 +130,7 @@ def vocabulary(docs: DataFrame, most: int = VOCABULARY) -> list[int]:
             yield pa.RecordBatch.from_arrays([pa.array([word_key(w) for w in found], pa.int64()), pa.array(list(found.values()), pa.int64())], names=["h", "c"])
 
     counts = docs.select("text").mapInArrow(run, "h long, c long").groupBy("h").agg(F.sum("c").alias("c")).where(F.col("c") >= LEAST)
-    return [r["h"] for r in counts.orderBy(F.desc("c"), "h").limit(most).collect()]
+    return [r["h"] for r in most_frequent(stash(counts, "quality-words"), most)]
 
 
 def word_vectors(docs: DataFrame, frequent: list[int]) -> np.ndarray:
@@ -225,7 +225,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", rows: int =
     frequent = vocabulary(docs)
     model = Model(frequent, word_vectors(docs, frequent))
     known = labels.where(F.col(label).isNotNull() & (fold("doc_id") != 0)).groupBy(F.col("doc_id").alias("k")).agg(F.min(F.col(label).cast("int")).alias("y"))
-    known = known.orderBy(F.xxhash64("k"), "k").limit(rows)
+    known = sampled(known, F.col("k"), 2 * rows).orderBy(F.xxhash64("k"), "k").limit(rows)
     got = docs.select("doc_id", "text").join(F.broadcast(known), F.col("doc_id") == F.col("k")).select("k", "y", F.xxhash64("text").alias("text_key"), "text")
     shared = docs.sparkSession.sparkContext.broadcast(model)
 

@@ -32,9 +32,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from finegrain.llm.common import table
+from finegrain.llm.common import sampled, table
 
 TRAIN_ROWS, LINES, WINDOW = 1500, 3000, 400
+#: Documents searched for base spans, as a multiple of TRAIN_ROWS.
+POOL = 100
 #: Passes over the lines, at least so many updates, lines of an update, learning rate, ridge.
 PASSES, UPDATES, BATCH, RATE, RIDGE = 8, 400, 64, 0.1, 1e-4
 
@@ -307,8 +309,10 @@ def fit(docs: DataFrame, rows: int = TRAIN_ROWS, lines: int = LINES) -> Field:
     """Learn from ``rows`` documents with base spans and ``rows`` of any kind, the smallest id hashes; ``lines`` of their pieces reach the driver."""
     d = docs.select("doc_id", "text", F.xxhash64("text").alias("text_key"))
     likely = F.col("text").rlike(r"(?i)(password|passwd|secret|token|api_?key)[\"']? *[:=] *[\"']?[A-Za-z0-9+/_.=-]{12}|(?-i)AKIA[A-Z0-9]{14}|[0-9a-f]{16}")
+    n = d.count()
     pick = lambda x: x.select(F.col("doc_id").alias("k"), F.col("text_key").alias("t")).orderBy(F.xxhash64("k"), "k", "t").limit(rows)
-    ids = pick(d.where(likely)).union(pick(d)).distinct()
+    some = lambda k: sampled(d, F.col("text_key"), k * rows, n)
+    ids = pick(some(POOL).where(likely)).union(pick(some(2))).distinct()
     got = d.join(F.broadcast(ids), F.col("doc_id").eqNullSafe(F.col("k")) & (F.col("text_key") == F.col("t"))).select("text_key", "text").dropDuplicates(["text_key"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

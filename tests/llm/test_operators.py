@@ -476,6 +476,19 @@ def test_lm_memory_follows_tokens_not_rows_times_longest():
     assert np.isfinite(got).all() and peak < 60e6  # rows times the longest in bytes: 180e6 in the symbols' two bytes alone
 
 
+def test_most_frequent_keys_are_bounded(spark):
+    """All keys above some count, never more than asked for, nearly as many as there is room for; everything where there is room."""
+    from finegrain.llm.common import most_frequent, sampled
+
+    rows = [(k, 1 + 5000 // (k + 1)) for k in range(3000)]
+    d = spark.createDataFrame(rows, "h long, c long").repartition(5)
+    want = sorted(rows, key=lambda r: (-r[1], r[0]))
+    for most in (10, 300, 5000):
+        got = [(r["h"], r["c"]) for r in most_frequent(d, most)]
+        assert got == want[: len(got)] and min(most, 3000) * 0.5 <= len(got) <= most
+    assert most_frequent(d.limit(0), 5) == [] and sampled(d, d["h"], 5000).count() == 3000 and 150 < sampled(d, d["h"], 300).count() < 600
+
+
 def test_gru_gradient_and_distribution():
     rng = np.random.default_rng(3)
     p = {k: v.astype(np.float64) for k, v in gru.initial(rng.integers(1, 50, gru.SYMBOLS).astype(float)).items()}
