@@ -7,7 +7,9 @@ blocks form a bucket that can be searched alone; m grows with the number of fing
 order: each node holds the mask of the bits on which its whole group agrees that no node
 above it has fixed, and their pattern.  A query carries the differences that it has
 accumulated on the way down and leaves a group as soon as they pass DISTANCE.  Large
-buckets are cut into chunks and searched chunk against chunk, so no bucket is one task.
+buckets are cut into chunks, so no bucket is one task.  Each chunk is first searched by itself
+and against one of them, which joins most of a large group of copies at linear cost; then
+chunks meet only where their members do not hang together yet.
 
 A bucket returns a spanning forest of its links (never all pairs); the forests of all
 buckets are joined to components by distributed label propagation with pointer jumping.
@@ -20,7 +22,7 @@ an empty table gives an empty result; extra columns are dropped on entry.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from itertools import combinations
 
 import numpy as np
@@ -219,12 +221,55 @@ def links(codes: DataFrame, chunk: int = CHUNK, *, blocks: int | None = None) ->
     parts = _parts(blocks or blocks_for(n))
     keyed = codes.select("fp", F.explode(F.array(*[F.struct(F.lit(k).alias("k"), _key(F.col("fp"), part, n).alias("v")) for k, part in enumerate(parts)])).alias("x")).select("fp", "x.k", "x.v")
     hot = keyed.groupBy("k", "v").agg(F.count("*").alias("n")).where(F.col("n") > 1)
-    keyed = keyed.join(hot, ["k", "v"]).withColumn("chunks", F.ceil(F.col("n") / chunk).cast("int"))
-    own = F.pmod(F.xxhash64("fp"), F.col("chunks")).cast("int")
-    # Chunk i meets every chunk j once, in the group (min, max); side tells which of the two it is.
-    meets = keyed.withColumn("own", own).select("fp", "k", "v", "own", F.explode(F.expr("sequence(0, chunks - 1)")).alias("other"))
-    meets = meets.select("fp", "k", "v", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), (F.col("own") > F.col("other")).cast("int").alias("side"))
-    return meets.groupBy("k", "v", "lo", "hi").applyInPandas(_search, "a long, b long").distinct()
+    met = stash(keyed.join(hot, ["k", "v"]), "simhash-buckets")
+    return bucket_links(met, "fp", chunk, lambda meets: meets.groupBy("k", "v", "lo", "hi").applyInPandas(_search, "a long, b long").distinct())
+
+
+def bucket_links(met: DataFrame, node: str, chunk: int, search: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """(a, b): links that join what ``search`` would join if it saw all pairs of each bucket.
+
+    ``met`` (k, v, n, node) are written members of buckets (k, v) of n; ``search`` takes (k, v, lo, hi,
+    side, node), one group a pair of chunks, and returns links (a, b).
+    """
+    first = stash(search(_opening(met, node, chunk)), "bucket-links")
+    large = met.where(F.col("n") > chunk)
+    if not large.limit(1).count():
+        return first
+    label = components(first)
+    open_ = _unjoined(large, label, node, chunk)
+    return label.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(search(open_))
+
+
+def _meets(d: DataFrame, node: str) -> DataFrame:
+    """Rows with their chunk ``own`` in each pair of chunks with one of ``others``: the group is (lo, hi), side tells which of the two it is."""
+    d = d.select(node, "k", "v", "own", F.explode("others").alias("other"))
+    return d.select(node, "k", "v", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), (F.col("own") > F.col("other")).cast("int").alias("side"))
+
+
+def _opening(met: DataFrame, node: str, chunk: int) -> DataFrame:
+    """Every chunk with itself and with chunk 0: at most three rows a member on average."""
+    d = met.withColumn("chunks", F.ceil(F.col("n") / chunk).cast("int"))
+    d = d.withColumn("own", F.pmod(F.xxhash64(node), F.col("chunks")).cast("int"))
+    return _meets(d.withColumn("others", F.when(F.col("own") == 0, F.expr("sequence(0, chunks - 1)")).otherwise(F.array(F.lit(0), F.col("own")))), node)
+
+
+def _unjoined(large: DataFrame, label: DataFrame, node: str, chunk: int) -> DataFrame:
+    """The pairs of chunks that may still join something.
+
+    Members of a bucket's largest component need not meet each other again, so they meet
+    only the rest; a bucket that hangs together is left out.
+    """
+    known = label.select(F.col("node").alias("known"), F.col("root").alias("found"))
+    d = stash(large.join(known, F.col(node) == F.col("known"), "left").select(node, "k", "v", F.coalesce("found", node).alias("group")), "bucket-groups")
+    sizes = d.groupBy("k", "v", "group").agg(F.count("*").alias("c"))
+    tops = sizes.groupBy("k", "v").agg(F.max(F.struct("c", "group")).alias("x"), F.sum("c").alias("n")).where(F.col("n") > F.col("x.c"))
+    parts = lambda c: F.ceil(c / chunk).cast("int")
+    tops = tops.select("k", "v", F.col("x.group").alias("top"), parts(F.col("n") - F.col("x.c")).alias("rests"), parts(F.col("x.c")).alias("ins"))
+    d = d.join(tops, ["k", "v"])
+    within = lambda c: F.pmod(F.xxhash64(node), F.col(c)).cast("int")
+    inside = F.col("group") == F.col("top")
+    d = d.withColumn("own", F.when(inside, F.col("rests") + within("ins")).otherwise(within("rests")))
+    return _meets(d.withColumn("others", F.when(inside, F.expr("sequence(0, rests - 1)")).otherwise(F.expr("sequence(0, rests + ins - 1)"))), node)
 
 
 def components(edges: DataFrame) -> DataFrame:

@@ -691,6 +691,25 @@ def test_links_for_every_number_of_blocks(spark, monkeypatch, blocks):
     assert [got.get(c, c) for c in codes] == [codes[root(i)] for i in range(len(codes))]
 
 
+def test_large_group_of_copies_is_searched_once(spark):
+    """A bucket whose members hang together costs three rows a member at most; strays meet all of it, and chains over chunks join."""
+    one = [1 << i for i in range(40)]
+    met = spark.createDataFrame([(0, 0, 40, c) for c in one], "k int, v long, n long, fp long")
+    assert neardup._opening(met, "fp", 5).count() <= 3 * 40
+    search = lambda m: m.groupBy("k", "v", "lo", "hi").applyInPandas(neardup._search, "a long, b long").distinct()
+    label = neardup.components(search(neardup._opening(met, "fp", 5)))
+    assert label.select("root").distinct().count() == 1 and neardup._unjoined(met, label, "fp", 5).count() == 0
+    # 40 codes 2 bits apart, ten chained from one of them in steps of 4 bits, and a pair of their own.
+    chain, far = [1], [((1 << 62) - 1) ^ (1 << k) for k in (50, 51)]
+    for k in range(10):
+        chain.append(chain[-1] | (0xF << (4 * k + 8)))
+    codes = sorted({*one, *chain, *far})
+    met = spark.createDataFrame([(0, 0, len(codes), c) for c in codes], "k int, v long, n long, fp long")
+    for chunk in (1, 2, 5, 100):
+        roots = {r["node"]: r["root"] for r in neardup.components(neardup.bucket_links(met, "fp", chunk, search)).collect()}
+        assert len({roots[c] for c in (*one, *chain)}) == 1 and roots[far[0]] == roots[far[1]] != roots[1] and len(roots) == len(codes)
+
+
 def test_number_of_blocks_grows_slowly():
     chosen = [neardup.blocks_for(10**k) for k in range(13)]
     assert chosen[:7] == [5] * 7 and chosen == sorted(chosen) and chosen[-1] == 8
