@@ -136,8 +136,8 @@ class GrayIndex:
             yield who[near], self.order[node[near]]
 
 
-def forest(codes: np.ndarray, queries: np.ndarray | None = None, distance: int = DISTANCE) -> list[tuple[int, int]]:
-    """(position, root) of each code that has a link; positions run over codes, then queries."""
+def forest(codes: np.ndarray, queries: np.ndarray | None = None, distance: int = DISTANCE, near: Callable[[np.ndarray, np.ndarray], np.ndarray] | None = None) -> list[tuple[int, int]]:
+    """(position, root) of each code that has a link; positions run over codes, then queries.  ``near`` tells which pairs of positions are links, all if not given."""
     both = codes if queries is None else np.concatenate([codes, queries])
     up = np.arange(len(both))
 
@@ -150,6 +150,9 @@ def forest(codes: np.ndarray, queries: np.ndarray | None = None, distance: int =
     shift = 0 if queries is None else len(codes)
     for a, b in GrayIndex(codes).pairs(both[shift:] if queries is not None else codes, distance):
         a = a + shift
+        if near is not None:
+            real = near(a, b)
+            a, b = a[real], b[real]
         # Most links join codes that already hang together: the vector test drops them first.
         for _ in range(3):
             ra, rb = up[a], up[b]
@@ -225,42 +228,42 @@ def links(codes: DataFrame, chunk: int = CHUNK, *, blocks: int | None = None) ->
     return bucket_links(met, "fp", chunk, lambda meets: meets.groupBy("k", "v", "lo", "hi").applyInPandas(_search, "a long, b long").distinct())
 
 
-def bucket_links(met: DataFrame, node: str, chunk: int, search: Callable[[DataFrame], DataFrame]) -> DataFrame:
+def bucket_links(met: DataFrame, node: str, chunk: int, search: Callable[[DataFrame], DataFrame], *more: str) -> DataFrame:
     """(a, b): links that join what ``search`` would join if it saw all pairs of each bucket.
 
     ``met`` (k, v, n, node) are written members of buckets (k, v) of n; ``search`` takes (k, v, lo, hi,
-    side, node), one group a pair of chunks, and returns links (a, b).
+    side, node), one group a pair of chunks, and returns links (a, b).  Columns ``more`` of a member go with it.
     """
-    first = stash(search(_opening(met, node, chunk)), "bucket-links")
+    first = stash(search(_opening(met, node, chunk, *more)), "bucket-links")
     large = met.where(F.col("n") > chunk)
     if not large.limit(1).count():
         return first
     label = components(first)
-    open_ = _unjoined(large, label, node, chunk)
+    open_ = _unjoined(large, label, node, chunk, *more)
     return label.select(F.col("node").alias("a"), F.col("root").alias("b")).unionByName(search(open_))
 
 
-def _meets(d: DataFrame, node: str) -> DataFrame:
+def _meets(d: DataFrame, node: str, *more: str) -> DataFrame:
     """Rows with their chunk ``own`` in each pair of chunks with one of ``others``: the group is (lo, hi), side tells which of the two it is."""
-    d = d.select(node, "k", "v", "own", F.explode("others").alias("other"))
-    return d.select(node, "k", "v", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), (F.col("own") > F.col("other")).cast("int").alias("side"))
+    d = d.select(node, *more, "k", "v", "own", F.explode("others").alias("other"))
+    return d.select(node, *more, "k", "v", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"), (F.col("own") > F.col("other")).cast("int").alias("side"))
 
 
-def _opening(met: DataFrame, node: str, chunk: int) -> DataFrame:
+def _opening(met: DataFrame, node: str, chunk: int, *more: str) -> DataFrame:
     """Every chunk with itself and with chunk 0: at most three rows a member on average."""
     d = met.withColumn("chunks", F.ceil(F.col("n") / chunk).cast("int"))
     d = d.withColumn("own", F.pmod(F.xxhash64(node), F.col("chunks")).cast("int"))
-    return _meets(d.withColumn("others", F.when(F.col("own") == 0, F.expr("sequence(0, chunks - 1)")).otherwise(F.array(F.lit(0), F.col("own")))), node)
+    return _meets(d.withColumn("others", F.when(F.col("own") == 0, F.expr("sequence(0, chunks - 1)")).otherwise(F.array(F.lit(0), F.col("own")))), node, *more)
 
 
-def _unjoined(large: DataFrame, label: DataFrame, node: str, chunk: int) -> DataFrame:
+def _unjoined(large: DataFrame, label: DataFrame, node: str, chunk: int, *more: str) -> DataFrame:
     """The pairs of chunks that may still join something.
 
     Members of a bucket's largest component need not meet each other again, so they meet
     only the rest; a bucket that hangs together is left out.
     """
     known = label.select(F.col("node").alias("known"), F.col("root").alias("found"))
-    d = stash(large.join(known, F.col(node) == F.col("known"), "left").select(node, "k", "v", F.coalesce("found", node).alias("group")), "bucket-groups")
+    d = stash(large.join(known, F.col(node) == F.col("known"), "left").select(node, *more, "k", "v", F.coalesce("found", node).alias("group")), "bucket-groups")
     sizes = d.groupBy("k", "v", "group").agg(F.count("*").alias("c"))
     tops = sizes.groupBy("k", "v").agg(F.max(F.struct("c", "group")).alias("x"), F.sum("c").alias("n")).where(F.col("n") > F.col("x.c"))
     parts = lambda c: F.ceil(c / chunk).cast("int")
@@ -269,7 +272,7 @@ def _unjoined(large: DataFrame, label: DataFrame, node: str, chunk: int) -> Data
     within = lambda c: F.pmod(F.xxhash64(node), F.col(c)).cast("int")
     inside = F.col("group") == F.col("top")
     d = d.withColumn("own", F.when(inside, F.col("rests") + within("ins")).otherwise(within("rests")))
-    return _meets(d.withColumn("others", F.when(inside, F.expr("sequence(0, rests - 1)")).otherwise(F.expr("sequence(0, rests + ins - 1)"))), node)
+    return _meets(d.withColumn("others", F.when(inside, F.expr("sequence(0, rests - 1)")).otherwise(F.expr("sequence(0, rests + ins - 1)"))), node, *more)
 
 
 def components(edges: DataFrame) -> DataFrame:
