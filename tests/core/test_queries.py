@@ -52,6 +52,16 @@ def test_stream_equals_batch(spark, sf, duck, name):
     test_query_equals_sql(spark, sf, duck, name)
 
 
+#: Queries whose data come from a given table.
+READERS = ["cost_model"]
+
+
+@pytest.mark.parametrize("name", READERS)
+def test_query_reads_a_table(spark, sf, name):
+    df = catalog.queries()[name](spark, sf)
+    assert any(f.startswith(("file:", "/")) and ".parquet" in f for f in df.inputFiles()) and df.count() > 1
+
+
 def test_entry(spark):
     rows = __spark_entry__.entry(spark).collect()
     assert len(rows) == 30 and all(math.isfinite(r["x_hat"]) for r in rows)
