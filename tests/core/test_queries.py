@@ -53,7 +53,7 @@ def test_stream_equals_batch(spark, sf, duck, name):
 
 
 #: Queries whose data come from a given table.
-READERS = ["cost_model", "coverage", "dct_dictionary", "dct_orthogonality"]
+READERS = ["cost_model", "coverage", "dct_dictionary", "dct_orthogonality", "f_hash"]
 
 
 @pytest.mark.parametrize("name", READERS)
