@@ -53,7 +53,7 @@ def test_stream_equals_batch(spark, sf, duck, name):
 
 
 #: Queries whose data come from a given table.
-READERS = ["cost_model", "coverage", "dct_dictionary", "dct_orthogonality", "f_hash"]
+READERS = ["cost_model", "coverage", "dct_dictionary", "dct_orthogonality", "f_hash", "f_red_zero"]
 
 
 @pytest.mark.parametrize("name", READERS)
@@ -62,6 +62,11 @@ def test_query_reads_a_table(spark, sf, name):
     assert any(f.startswith(("file:", "/")) and ".parquet" in f for f in df.inputFiles()) and df.count() > 1
 
 
+def test_red_meets_zeros_in_the_table(spark, sf):
+    red = {(r["base"], r["proposed"]): r["red"] for r in catalog.queries()["f_red_zero"](spark, sf).collect()}
+    assert red[0.0, 0.0] == 0 and {v for (b, p), v in red.items() if b > 0 == p} == {1.0} and {v for (b, p), v in red.items() if p > 0 == b} == {-1.0}
+
+
 def test_entry(spark):
     rows = __spark_entry__.entry(spark).collect()
     assert len(rows) == 30 and all(math.isfinite(r["x_hat"]) for r in rows)
