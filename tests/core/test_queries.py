@@ -53,7 +53,7 @@ def test_stream_equals_batch(spark, sf, duck, name):
 
 
 #: Queries whose data come from a given table.
-READERS = ["cost_model", "coverage", "dct_dictionary", "dct_orthogonality", "f_hash", "f_red_zero", "f_structs", "g_rd_histogram", "gap_runs", "gram_band", "io_layout_json"]
+READERS = ["cost_model", "coverage", "dct_dictionary", "dct_orthogonality", "f_hash", "f_red_zero", "f_structs", "g_rd_histogram", "gap_runs", "gram_band", "io_layout_json", "datasource_layout"]
 
 
 @pytest.mark.parametrize("name", READERS)
