@@ -12,7 +12,7 @@ and against one of them, which joins most of a large group of copies at linear c
 chunks meet only where their members do not hang together yet.
 
 A bucket returns a spanning forest of its links (never all pairs); the forests of all
-buckets are joined to components by distributed label propagation with pointer jumping.
+buckets are joined to components by distributed hooking to smaller neighbours with pointer jumping.
 
 Defined cases: null and empty texts have fingerprint zero and are linked like any other;
 texts of fewer than four words are one shingle; repeated rows share a fingerprint and a
@@ -29,10 +29,10 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from finegrain.llm.common import LOWER_BYTES, stash, table
+from finegrain.llm.common import LOWER_BYTES, small_side, stash, table
 
 SHINGLE, DISTANCE, SEED, BITS = 4, 4, 42, 64
 #: Fingerprints of a bucket that one task searches at once; larger buckets go chunk against chunk.
@@ -41,6 +41,8 @@ CHUNK = 1000
 BUCKET = 250
 #: What a key costs beside its bucket's search (a shuffled row, a share of a group), in code comparisons.
 KEY_COST = 1000
+#: Roots that move in one pass, up to this number, are looked up by a broadcast.
+MAX_HANGING = 200_000
 #: Children of an index node, and fingerprints in a leaf group.
 FAN, LEAF = 8, 8
 
@@ -207,15 +209,14 @@ def _key(fp: Column, part: list[tuple[int, int]], codes: int) -> Column:
 
 
 def _search(pdf: pd.DataFrame) -> pd.DataFrame:
-    """Links of one bucket, or of one pair of its chunks, as (a, b) with b the smaller place."""
+    """Links of one bucket, or of one pair of its chunks, as (a, b) with b the smallest code that a hangs together with."""
     fp, side = pdf["fp"].to_numpy().astype(np.int64).view(np.uint64), pdf["side"].to_numpy()
     if side.any() and not side.all():
         x, y = fp[side == 0], fp[side == 1]
         all_, links = np.concatenate([x, y]), forest(x, y)
     else:
         all_, links = fp, forest(fp)
-    s = all_.view(np.int64)
-    return pd.DataFrame({"a": s[[i for i, _ in links]], "b": s[[r for _, r in links]]}, dtype="int64")
+    return stars(all_.view(np.int64), links)
 
 
 def links(codes: DataFrame, chunk: int = CHUNK, *, blocks: int | None = None) -> DataFrame:
@@ -275,20 +276,56 @@ def _unjoined(large: DataFrame, label: DataFrame, node: str, chunk: int, *more:
     return _meets(d.withColumn("others", F.when(inside, F.expr("sequence(0, rests - 1)")).otherwise(F.expr("sequence(0, rests + ins - 1)"))), node, *more)
 
 
+def stars(node: np.ndarray, links: list[tuple[int, int]]) -> pd.DataFrame:
+    """(a, b): each node of a (position, root) forest with the smallest node of its tree, so that buckets that hold the same nodes give the same rows."""
+    if not links:
+        return pd.DataFrame({"a": [], "b": []}, dtype="int64")
+    at, root = np.array(links).T
+    least = node.copy()
+    np.minimum.at(least, root, node[at])
+    every = np.concatenate([at, np.unique(root)])
+    a, b = node[every], least[np.concatenate([root, np.unique(root)])]
+    return pd.DataFrame({"a": a[a != b], "b": b[a != b]}, dtype="int64")
+
+
 def components(edges: DataFrame) -> DataFrame:
-    """(node, root): smallest node reachable, for every node of the edges."""
-    both = edges.where("a <> b").select("a", "b").unionByName(edges.where("a <> b").select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct()
-    both = stash(both, "component-edges")
-    label = stash(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.col("node")).alias("root")), "component-labels")
+    """(node, root): smallest node reachable, for every node of the edges.
+
+    Each node hangs on its smallest neighbour below it, and its other neighbours below get an edge to that
+    one.  Chains of hung nodes are shortened to their tops; the new edges, between tops now, go the same
+    way until none is left.  No join takes the edges of a round: a node gives a row, however many buckets hold it.
+    """
+    up = edges.where("a <> b").select(F.greatest("a", "b").alias("node"), F.least("a", "b").alias("below")).distinct()
+    label = None
+    while True:
+        up = stash(up.withColumn("root", F.min("below").over(Window.partitionBy("node"))), "component-edges")
+        hung = _tops(up.where("below = root").select("node", "root"))
+        label = hung if label is None else stash(_moved(label, "root", hung).unionByName(hung), "component-labels")
+        up = up.where("below <> root").select(F.col("below").alias("node"), F.col("root").alias("below")).distinct()
+        up = _moved(_moved(up, "node", hung), "below", hung).where("node <> below")
+        up = stash(up.select(F.greatest("node", "below").alias("node"), F.least("node", "below").alias("below")).distinct(), "component-edges")
+        if not up.limit(1).count():
+            return label.unionByName(label.select(F.col("root").alias("node"), "root").distinct())
+
+
+def _moved(d: DataFrame, column: str, label: DataFrame) -> DataFrame:
+    """``column`` of d replaced by its root where it has one in (node, root)."""
+    to = label.select(F.col("node").alias("via"), F.col("root").alias("far"))
+    return d.join(to, d[column] == to["via"], "left").withColumn(column, F.coalesce("far", column)).drop("via", "far")
+
+
+def _tops(label: DataFrame) -> DataFrame:
+    """(node, root) in which no root has a root of its own; each pass halves the way up.
+
+    Only the distinct roots that hang themselves are looked up, so few rows go to the many nodes of a root.
+    """
     while True:
-        seen = both.join(label.select(F.col("node").alias("b"), F.col("root").alias("r")), "b").groupBy(F.col("a").alias("n")).agg(F.min("r").alias("r"))
-        # Written before the jump, so that the jump's join on a root that many nodes share is one Spark can split.
-        step = stash(label.join(seen, F.col("node") == F.col("n")).select("node", F.col("root").alias("old"), F.least("root", "r").alias("root")), "component-steps")
-        jump = step.select(F.col("node").alias("via"), F.col("root").alias("far"))
-        new = stash(step.join(jump, step["root"] == jump["via"], "left").select("node", "old", F.least("root", F.coalesce("far", "root")).alias("root")), "component-labels")
-        label, moved = new.select("node", "root"), new.where("old <> root").limit(1).count()
-        if not moved:
+        tops = label.select(F.col("root").alias("top")).distinct()
+        hanging = stash(label.join(tops, label["node"] == tops["top"], "left_semi"), "component-hanging")
+        n = hanging.count()
+        if not n:
             return label
+        label = stash(_moved(label, "root", small_side(hanging, n, MAX_HANGING)), "component-labels")
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:

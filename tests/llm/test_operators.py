@@ -12,6 +12,7 @@ import pytest
 import xxhash
 
 from pyspark.sql import functions as F
+from pyspark.sql.classic.dataframe import DataFrame
 
 from finegrain.llm import decontaminate, fixity, gru, licences, linefreq, linespread, lmscore, mixing, neardup, quality, secrets
 
@@ -724,6 +725,55 @@ def test_keep_one_of_each_component(spark, edge):
     assert [r["text"] for r in kept.collect()].count(far) == 1
 
 
+def _smallest_reachable(edges):
+    up = {}
+    root = lambda x: x if up.setdefault(x, x) == x else root(up[x])
+    for a, b in edges:
+        lo, hi = sorted((root(a), root(b)))
+        up[hi] = lo
+    return {x: root(x) for x in list(up) if any(a != b for a, b in edges if x in (a, b))}
+
+
+def test_components_of_any_graph(spark):
+    """Paths in any order, hubs above and below, loops, repeated and negative ends."""
+    rng = np.random.default_rng(11)
+    order = rng.permutation(40).tolist()
+    graphs = [[(i, i + 1) for i in range(30)], list(itertools.pairwise(order)), [(99, i) for i in range(20)], [(-7, i) for i in range(20)], [(3, 3)], [(i // 2 + 50 * (i % 2), (i + 1) // 2 + 50 * ((i + 1) % 2)) for i in range(40)]]
+    graphs += [rng.integers(-n, n, (n, 2)).tolist() for n in (10, 60)]
+    for edges in graphs:
+        rows = neardup.components(spark.createDataFrame([tuple(map(int, e)) for e in edges] * 2, "a long, b long")).collect()
+        got = {r["node"]: r["root"] for r in rows}
+        assert got == _smallest_reachable(edges) and len(rows) == len(got)
+
+
+def test_components_join_nodes_not_edges(spark, monkeypatch):
+    """A group that many buckets hold, each under its own smallest member, makes rows by its members, not by members and buckets."""
+    rng, members, join, made = np.random.default_rng(5), 80, DataFrame.join, []
+
+    def counted(*args, **kwargs):
+        out = join(*args, **kwargs)
+        made.append(out.count())
+        return out
+
+    monkeypatch.setattr(DataFrame, "join", counted)
+    edges = set()
+    for _ in range(40):
+        some = np.sort(rng.permutation(members)[: members // 2]).tolist()
+        edges |= {(x, some[0]) for x in some[1:]} | {(x, some[3]) for x in some[4:]}
+    assert len(edges) > 8 * members
+    label = neardup.components(spark.createDataFrame(list(edges), "a long, b long"))
+    assert {(r["node"], r["root"]) for r in label.collect()} == {(i, 0) for i in range(members)}
+    assert max(made) <= 2 * members
+
+
+def test_bucket_links_name_the_smallest_member():
+    """Buckets that hold the same nodes in another order give the same links, which fall together."""
+    node = np.array([9, 4, 7, -2, 5, 8])
+    got = neardup.stars(node, [(1, 0), (3, 0), (5, 4)])
+    assert set(zip(got["a"].tolist(), got["b"].tolist(), strict=True)) == {(9, -2), (4, -2), (8, 5)}
+    assert len(neardup.stars(node, [])) == 0
+
+
 def test_near_duplicates_empty(nothing):
     assert neardup.near_duplicates(nothing).count() == 0
     assert neardup.keep_one(nothing).count() == 0
